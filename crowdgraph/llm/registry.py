@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from crowdgraph.llm import simhash
+from crowdgraph.llm import bpe, decontaminate, fertility, simhash
 from crowdgraph.llm.common import table
 
 
@@ -12,7 +12,22 @@ def op2_simhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op3_tokeniser_fertility(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return fertility.quality(table(spark, sf_dir, "documents"))
+
+
+def op5_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+def op6_bpe_segment_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return bpe.digests(table(spark, sf_dir, "documents"))
+
+
 QUERIES = {
     "op2_simhash_near_dedup": op2_simhash_near_dedup,
+    "op3_tokeniser_fertility": op3_tokeniser_fertility,
+    "op5_benchmark_decontamination": op5_benchmark_decontamination,
+    "op6_bpe_segment_tree": op6_bpe_segment_tree,
 }
 ORACLES: dict[str, str] = {}
