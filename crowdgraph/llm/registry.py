@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from crowdgraph.llm import bpe, decontaminate, fertility, simhash
+from crowdgraph.llm import bpe, chat, decontaminate, fertility, simhash
 from crowdgraph.llm.common import table
 
 
@@ -24,10 +24,17 @@ def op6_bpe_segment_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digests(table(spark, sf_dir, "documents"))
 
 
+def op8_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return chat.read_back(chat.format_chats(chat.with_probe(spark, table(spark, sf_dir, "conversations"))))
+
+
 QUERIES = {
     "op2_simhash_near_dedup": op2_simhash_near_dedup,
     "op3_tokeniser_fertility": op3_tokeniser_fertility,
     "op5_benchmark_decontamination": op5_benchmark_decontamination,
     "op6_bpe_segment_tree": op6_bpe_segment_tree,
+    "op8_chat_formatting": op8_chat_formatting,
+}
+ORACLES: dict[str, str] = {
+    "op8_chat_formatting": chat.ORACLE,
 }
-ORACLES: dict[str, str] = {}
