@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from crowdgraph.llm import bpe, chat, decontaminate, fertility, secrets, simhash
+from crowdgraph.llm import bpe, chat, decontaminate, fertility, kneser_ney, secrets, simhash, toxicity
 from crowdgraph.llm.common import table
 
 
@@ -28,17 +28,27 @@ def op6_bpe_segment_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     return bpe.digests(table(spark, sf_dir, "documents"))
 
 
+def op7_pu_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.score(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op8_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.read_back(chat.format_chats(chat.with_probe(spark, table(spark, sf_dir, "conversations"))))
 
 
+def op9_kneser_ney_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return kneser_ney.classify(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 QUERIES = {
     "op1_secret_scan": op1_secret_scan,
     "op2_simhash_near_dedup": op2_simhash_near_dedup,
     "op3_tokeniser_fertility": op3_tokeniser_fertility,
     "op5_benchmark_decontamination": op5_benchmark_decontamination,
     "op6_bpe_segment_tree": op6_bpe_segment_tree,
+    "op7_pu_toxicity": op7_pu_toxicity,
     "op8_chat_formatting": op8_chat_formatting,
+    "op9_kneser_ney_quality": op9_kneser_ney_quality,
 }
 ORACLES: dict[str, str] = {
     "op8_chat_formatting": chat.ORACLE,

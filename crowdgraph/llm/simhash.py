@@ -17,6 +17,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from crowdgraph.llm.common import as_bytes, map_rows
 from crowdgraph.operators.components import star_forest
@@ -143,34 +144,47 @@ def links(prints: DataFrame, threshold: int = THRESHOLD) -> DataFrame:
     return laid.mapInArrow(lambda it: _compare(it, threshold), "left_id bigint, right_id bigint").where("left_id <> right_id")
 
 
+def classes(prints: DataFrame, threshold: int = THRESHOLD) -> DataFrame:
+    """``prints(doc_id, fp)`` -> ``(fp, component_id)``: one row for each distinct fingerprint with the least id of its component."""
+    by_fp = prints.groupBy("fp").agg(F.min("doc_id").alias("first_id"))
+    forest = star_forest(links(by_fp.select("fp"), threshold)).select(F.col("u").alias("fp"), F.col("v").alias("root"))
+    rooted = by_fp.join(forest, "fp", "left").withColumn("root", F.coalesce("root", "fp"))
+    least = rooted.groupBy("root").agg(F.min("first_id").alias("component_id"))
+    return rooted.join(least, "root").select("fp", "component_id")
+
+
 def near_duplicates(docs: DataFrame, width: int = 3, threshold: int = THRESHOLD) -> DataFrame:
     """``docs(doc_id, text)`` -> ``(doc_id, fingerprint, component_id)``, one row for each row of ``docs``.
 
     ``component_id`` is the least doc_id that links of ``threshold`` or fewer bits reach. Null text: no
-    words, fingerprint zero. A null doc_id is never the least unless a component has no other. Repeated
+    words, fingerprint zero. A null doc_id is the least only where a component has no other. Repeated
     rows stay, each with its component. Empty input: empty output. Other columns are ignored.
     """
-    scratch = Scratch(docs.sparkSession, "simhash")
-    prints = scratch.save(fingerprints(docs.select("doc_id", "text"), width))
-    by_fp = prints.groupBy("fp").agg(F.min("doc_id").alias("first_id"))
-    forest = star_forest(links(by_fp.select("fp"), threshold)).select(F.col("u").alias("fp"), F.col("v").alias("root"))
-    rooted = by_fp.join(forest, "fp", "left").withColumn("root", F.coalesce("root", "fp"))
-    least = rooted.groupBy("root").agg(F.min("first_id").alias("component_id"))
-    classes = rooted.join(least, "root").select("fp", "component_id")
+    prints = Scratch(docs.sparkSession, "simhash").save(fingerprints(docs.select("doc_id", "text"), width))
     shown = F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint")
-    return prints.join(classes, "fp").select("doc_id", shown, "component_id")
+    return prints.join(classes(prints, threshold), "fp").select("doc_id", shown, "component_id")
 
 
 def keep_one(docs: DataFrame, width: int = 3, threshold: int = THRESHOLD) -> DataFrame:
     """The rows of ``docs`` that stay when one document of each component is kept: the one with the least id.
 
-    Of several rows with that id, one is kept (the least text). A row with a null doc_id stays when its
-    component has no id at all.
+    Of several rows with that id one is kept, by the hash of its text. Rows with a null id go where their
+    component has an id; where it has none, one is kept for each fingerprint. Columns stay.
     """
-    found = near_duplicates(docs, width, threshold).select("doc_id", "component_id").distinct()
-    first = found.where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select(F.col("doc_id").alias("kept_id")).distinct()
-    kept = docs.join(first, F.col("doc_id").eqNullSafe(F.col("kept_id")), "left_semi")
-    columns = docs.columns
-    others = [c for c in columns if c != "doc_id"]
-    one = kept.groupBy("doc_id").agg(F.min(F.struct(*[F.col(c) for c in ["text", *[c for c in others if c != "text"]]])).alias("row"))
-    return one.select(*[F.col("doc_id") if c == "doc_id" else F.col(f"row.{c}").alias(c) for c in columns])
+    columns = [F.col(c) for c in docs.columns]
+    scratch = Scratch(docs.sparkSession, "simhash")
+    prints = scratch.save(fingerprints(docs.select("doc_id", "text"), width))
+    found = scratch.save(classes(prints, threshold))
+    first = found.select(F.col("component_id").alias("doc_id")).where("doc_id is not null").distinct()
+    row = lambda df, key: df.groupBy(key).agg(F.min_by(F.struct(*columns), F.xxhash64("text")).alias("_row")).select("_row.*")
+    named = row(docs.join(first, "doc_id", "left_semi"), "doc_id")
+    at = docs.columns.index("text")
+    schema = StructType([*docs.schema.fields, StructField("_fp", LongType())])
+
+    def printed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            fp = [fingerprint(t or b"", width) for t in b.column(at).cast(pa.binary()).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(fp, pa.int64())], names=[*b.schema.names, "_fp"])
+
+    nameless = docs.where("doc_id is null").mapInArrow(printed, schema).join(found.where("component_id is null").select(F.col("fp").alias("_fp")), "_fp", "left_semi")
+    return named.unionByName(row(nameless, "_fp"))
