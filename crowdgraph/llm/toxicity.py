@@ -115,6 +115,7 @@ def fit(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float,
             w -= s.rate * (m / (1 - 0.9**t)) / (np.sqrt(v / (1 - 0.999**t)) + 1e-8)
             np.maximum(w[:-1], 0, out=w[:-1])  # screened features speak for toxicity only
     w[-1] -= cut(_scores(w, w[-1], unl), prior)
+    w[-1] = min(w[-1], -1e-3)  # a text that shows nothing is not toxic
     full = np.zeros(SLOTS, np.float32)
     full[known] = w[:-1]
     return full, float(w[-1])
@@ -128,6 +129,8 @@ def cut(scores: np.ndarray, prior: float) -> float:
     if len(part) < 2:
         return 0.0
     k = int(np.argmax(np.diff(part)))
+    if part[k + 1] - part[k] < 1e-6:
+        return 0.0
     return float(part[k] + part[k + 1]) / 2
 
 
