@@ -20,7 +20,7 @@ from crowdgraph.llm.common import as_bytes, map_rows
 from crowdgraph.llm.decontaminate import normalised
 
 #: Slots of the hashed features, bytes of the word beginnings that count, words in a task's cache when it is emptied.
-SLOTS, BEGINS, CACHE = 1 << 22, (3, 4, 5, 6, 8), 400_000
+SLOTS, BEGINS, CACHE = 1 << 21, (3, 4, 5, 6, 8), 400_000
 
 
 @dataclass(frozen=True)
@@ -30,8 +30,8 @@ class Settings:
     standard errors more frequent among positives than among unlabelled texts, and if the prior and both
     frequencies say that so large a share of the texts that have it is toxic; the rest is the optimiser."""
 
-    positives: int = 6000
-    unlabelled: int = 16000
+    positives: int = 3000
+    unlabelled: int = 9000
     prior: float | None = None
     epochs: int = 12
     batch: int = 512
@@ -68,11 +68,17 @@ def screened(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: fl
     """Which slots are clearly more frequent among positives than among unlabelled texts."""
     share = []
     for rows in (positive, unlabelled):
-        flat = np.concatenate([*rows, np.zeros(0, np.uint32)]).astype(np.int64)
-        share.append((np.bincount(flat, minlength=SLOTS), max(1, len(rows))))
+        seen = np.zeros(SLOTS, np.float32)
+        for r in rows:
+            seen[r] += 1
+        share.append((seen, np.float32(max(1, len(rows)))))
     (a, n), (b, m) = share
+    at = np.nonzero(a)[0]
+    a, b = a[at], b[at]
     pooled = (a + b + 1) / (n + m)
-    return (a / n - b / m > s.screen * np.sqrt(pooled * (1 / n + 1 / m))) & (prior * a / n >= s.purity * b / m)
+    out = np.zeros(SLOTS, bool)
+    out[at] = (a / n - b / m > s.screen * np.sqrt(pooled * (1 / n + 1 / m))) & (prior * a / n >= s.purity * b / m)
+    return out
 
 
 def fit(positive: list[np.ndarray], unlabelled: list[np.ndarray], prior: float, s: Settings = Settings()) -> tuple[np.ndarray, float]:
@@ -150,10 +156,12 @@ def sample(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> tupl
     unl = drawn(docs.where(F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id"))), s.unlabelled).withColumn("is_pos", F.lit(False))
     ids = pos.unionByName(unl)
     rows = docs.select("doc_id", as_bytes().alias("t")).join(F.broadcast(ids), "doc_id")
-    got = map_rows(rows.select("is_pos", "t"), lambda p, t: (p, features(t).tobytes()), "is_pos boolean, f binary").collect()
+    got = map_rows(rows.select("is_pos", "t"), lambda p, t: (p, features(t).tobytes()), "is_pos boolean, f binary")
     parts = {True: [], False: []}
-    for r in sorted(got, key=lambda r: (r.is_pos, xxhash.xxh3_64_intdigest(bytes(r.f)))):
+    for r in got.toLocalIterator():  # a partition at a time
         parts[r.is_pos].append(np.frombuffer(bytes(r.f), np.uint32))
+    for own in parts.values():
+        own.sort(key=lambda f: (len(f), xxhash.xxh3_64_intdigest(f.tobytes())))
     return parts[True], parts[False], min(max(prior, 1e-4), 0.9)
 
 
