@@ -158,8 +158,9 @@ def sample(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> tupl
     rows = docs.select("doc_id", as_bytes().alias("t")).join(F.broadcast(ids), "doc_id")
     got = map_rows(rows.select("is_pos", "t"), lambda p, t: (p, features(t).tobytes()), "is_pos boolean, f binary")
     parts = {True: [], False: []}
-    for r in got.toLocalIterator():  # a partition at a time
-        parts[r.is_pos].append(np.frombuffer(bytes(r.f), np.uint32))
+    got = got.toArrow()  # at most positives + unlabelled rows
+    for is_pos, f in zip(got.column(0), got.column(1), strict=True):
+        parts[is_pos.as_py()].append(np.frombuffer(f.as_buffer(), np.uint32))
     for own in parts.values():
         own.sort(key=lambda f: (len(f), xxhash.xxh3_64_intdigest(f.tobytes())))
     return parts[True], parts[False], min(max(prior, 1e-4), 0.9)
