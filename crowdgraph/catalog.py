@@ -421,8 +421,8 @@ def _(spark, d):
 
 # ---- measures ---------------------------------------------------------------------------------------------
 SCORES = """, cells AS (SELECT cluster_id, truth, count(*) AS n FROM {a} JOIN records USING (record_id) GROUP BY 1, 2),
-sums AS (SELECT (SELECT sum(n * (n - 1) / 2) FROM cells) AS tp, (SELECT sum(n * (n - 1) / 2) FROM (SELECT sum(n) AS n FROM cells GROUP BY cluster_id)) AS n_pred, (SELECT sum(n * (n - 1) / 2) FROM (SELECT sum(n) AS n FROM cells GROUP BY truth)) AS n_true)
-SELECT {tag} tp::BIGINT AS tp, n_pred::BIGINT AS n_pred, n_true::BIGINT AS n_true, round(CASE WHEN n_pred > 0 THEN tp / n_pred ELSE 1 END, 6) AS precision, round(tp / n_true, 6) AS recall, round(2 * tp / (n_pred + n_true), 6) AS f1 FROM sums"""
+sums AS (SELECT (SELECT coalesce(sum(n * (n - 1) / 2), 0) FROM cells) AS tp, (SELECT sum(n * (n - 1) / 2) FROM (SELECT sum(n) AS n FROM cells GROUP BY cluster_id)) AS n_pred, (SELECT sum(n * (n - 1) / 2) FROM (SELECT sum(n) AS n FROM cells GROUP BY truth)) AS n_true)
+SELECT {tag} tp::BIGINT AS tp, n_pred::BIGINT AS n_pred, n_true::BIGINT AS n_true, round(CASE WHEN n_pred > 0 THEN tp / n_pred ELSE 1 END, 6) AS precision, round(CASE WHEN n_true > 0 THEN tp / n_true ELSE 1 END, 6) AS recall, round(CASE WHEN n_pred + n_true > 0 THEN 2 * tp / (n_pred + n_true) ELSE 1 END, 6) AS f1 FROM sums"""
 
 
 @query("pair_scores", base_sql() + SCORES.format(a="assignment", tag=""))
