@@ -33,7 +33,7 @@ def suffix_order(x: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray, int
             got *= 2
     else:
         key, done = x.astype(np.uint64), 1
-    order = np.argsort(key, kind="stable")
+    order = np.argsort(key)
     edge = np.concatenate([[True], key[order][1:] != key[order][:-1]])
     first = edge.copy()
     rank = np.empty(n, np.int64)
@@ -48,7 +48,7 @@ def suffix_order(x: np.ndarray, depth: int) -> tuple[np.ndarray, np.ndarray, int
         nxt = at + done
         second = np.where(nxt < n, rank[np.minimum(nxt, n - 1)] + 1, 0)
         pair = rank[at] * (n + 1) + second
-        by = np.argsort(pair, kind="stable")
+        by = np.argsort(pair)
         order[todo] = at[by]
         pair = pair[by]
         edge[todo] = np.concatenate([[True], pair[1:] != pair[:-1]])
@@ -61,7 +61,7 @@ def bounded_boundaries(x: np.ndarray, order: np.ndarray, first: np.ndarray, seen
     """Which places of the transform begin an interval of strings that share under ``length`` symbols with the one before."""
     n = len(x)
     bwt = x[order - 1]
-    letters = np.argsort(bwt, kind="stable")
+    letters = np.argsort(bwt.astype(np.uint8) if x.max(initial=0) < 256 else bwt, kind="stable")
     step = np.empty(n, np.int64)
     step[letters] = np.arange(n)
     following = np.full(n, n, np.int64)
@@ -82,9 +82,10 @@ def bounded_boundaries(x: np.ndarray, order: np.ndarray, first: np.ndarray, seen
         at = np.minimum(run_end[np.repeat(a, k) + np.arange(k.sum()) - np.repeat(np.cumsum(k) - k, k)], own - 1)
         last = following[at] >= own
         new = step[at[last]] + 1
-        new = np.unique(new[~edge[new]])
+        new = np.sort(new[~edge[new]])
+        new = new[np.append(True, new[1:] != new[:-1])] if len(new) else new
         edge[new] = True
-        late = np.union1d(late, new)
+        late = np.sort(np.concatenate([late, new]), kind="stable")  # two sorted runs
         if len(late) > 64 + len(base) // 16:
             base, late = np.nonzero(edge)[0], np.zeros(1, np.int64)
         fresh = new
