@@ -152,8 +152,8 @@ def _spans(hits: Column, gaps: Column, graded: Column, least: int, place: int) -
     return F.aggregate(rows, state, step, lambda s: s["out"])
 
 
-def find(docs: DataFrame, rules: tuple[Rule, ...] = RULES, index: DataFrame | None = None) -> DataFrame:
-    """All columns of ``docs`` and ``found``: array<struct<start,kind,end>> sorted by start, then rule.
+def find(docs: DataFrame, rules: tuple[Rule, ...] = RULES, index: DataFrame | None = None, name: str = "found") -> DataFrame:
+    """All columns of ``docs`` and one called ``name``: array<struct<start,kind,end>> sorted by start, then rule.
 
     Offsets count code points, end exclusive; ``kind`` is the place of the rule in ``rules``. A null text has
     none. Repeated rows and null ids stay. ``index`` may be the stored postings of these texts.
@@ -172,7 +172,7 @@ def find(docs: DataFrame, rules: tuple[Rule, ...] = RULES, index: DataFrame | No
             gaps[f"_v{k}"] = F.when(F.size(f"_m{k}") > 0, F.regexp_extract_all(text, F.lit(pattern), F.lit(r.group))).otherwise(empty)
         spans[f"_s{k}"] = _spans(F.col(f"_m{k}"), F.col(f"_g{k}"), F.col(f"_v{k}" if r.group else f"_m{k}"), r.least, k)
     rows = rows.withColumns(hits).withColumns(gaps).withColumns(spans)
-    return rows.select(*[F.col(c) for c in docs.columns], F.sort_array(F.concat(*[F.col(s) for s in spans])).alias("found"))
+    return rows.select(*[F.col(c) for c in docs.columns], F.sort_array(F.concat(*[F.col(s) for s in spans])).alias(name))
 
 
 def report(docs: DataFrame, rules: tuple[Rule, ...] = RULES, index: DataFrame | None = None) -> DataFrame:
@@ -192,11 +192,11 @@ def redact(docs: DataFrame, rules: tuple[Rule, ...] = RULES, mark: str = "[SECRE
 
     Texts without a span, and null texts, stay as they are. Columns and rows stay.
     """
-    found = find(docs, rules)
+    found = find(docs, rules, name="_found")
     state = F.struct(F.lit(0).alias("at"), F.array().cast("array<struct<a:int,b:int>>").alias("keep"))
     step = lambda s, x: F.struct(F.greatest(s["at"], x["end"]).alias("at"), F.when((x["start"] > s["at"]) | (F.size(s["keep"]) == 0), F.concat(s["keep"], F.array(F.struct(s["at"].alias("a"), x["start"].alias("b"))))).otherwise(s["keep"]).alias("keep"))
-    kept = F.aggregate("found", state, step)
-    rows = found.withColumn("_kept", F.when(F.size("found") > 0, kept))
+    kept = F.aggregate("_found", state, step)
+    rows = found.withColumn("_kept", F.when(F.size("_found") > 0, kept))
     pieces = F.transform("_kept.keep", lambda p: F.col("text").substr(p["a"] + 1, p["b"] - p["a"]))
     tail = F.col("text").substr(F.col("_kept.at") + 1, F.length("text"))
     rows = rows.withColumn("_text", F.when(F.col("_kept").isNull(), F.col("text")).otherwise(F.concat(F.array_join(pieces, mark), F.lit(mark), tail)))

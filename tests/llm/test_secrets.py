@@ -46,7 +46,8 @@ def test_spans_equal_brute_force(spark):
 
 def test_redaction_leaves_no_secret(spark):
     texts = corpus()
-    df = spark.createDataFrame([(i, t, len(t or "")) for i, t in enumerate(texts)], "doc_id bigint, text string, n_chars bigint")
+    df = spark.createDataFrame([(i, t, len(t or ""), "z") for i, t in enumerate(texts)], "doc_id bigint, text string, n_chars bigint, found string")
+    assert secrets.redact(df).columns == df.columns
     for r in secrets.redact(df).collect():
         t, spans, want, at = texts[r.doc_id], brute(texts[r.doc_id]), "", 0
         merged = []
