@@ -404,7 +404,7 @@ def _(spark, d):
 @query("method_comparison")
 def _(spark, d):
     recs = records.vendors12(spark, d)
-    return loop.compare(recs, crowd_of(recs), ["reliability", "density", "path"], 40, 15, 15)
+    return loop.compare(recs, crowd_of(recs), ["reliability", "density", "path"], 30, 15, 15)
 
 
 @query("history_at_round", base_sql(asked=60) + "SELECT left_id, right_id FROM pairs")

@@ -183,6 +183,15 @@ def test_loop_stops_never_repeats_and_replays(spark):
     assert more.rounds[-1]["questions"] == 36 and sorted(map(tuple, more.at(2)["assignment"].collect())) == sorted(map(tuple, run.at(2)["assignment"].collect()))
 
 
+def test_export_and_display(spark, tmp_path):
+    recs = spark.createDataFrame([(i, "x", str(i // 3)) for i in range(6)], "record_id bigint, payload string, truth string")
+    run = loop.resolve(recs, lambda pairs: crowd.simulate_votes(questions.publish(pairs, 5), recs, 0.0), 10, 5, first=5)
+    run.export(str(tmp_path), "csv")
+    assert spark.read.option("header", "true").csv(f"{tmp_path}/assignment").count() == 6
+    nodes, edges = run.display(0, recs)
+    assert {r.colour for r in nodes.collect()} == {0, 3} and edges.where("state = 'next'").count() == 5
+
+
 def test_scores_by_pairs(spark):
     recs = spark.createDataFrame([(i, "x", "ab"[i % 2] if i < 6 else None) for i in range(8)], "record_id bigint, payload string, truth string")
     a = spark.createDataFrame([(i, i // 3) for i in range(8)], "record_id bigint, cluster_id bigint")
