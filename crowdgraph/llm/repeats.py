@@ -264,6 +264,7 @@ def covered(docs: DataFrame, plan: Repeats) -> tuple[DataFrame, DataFrame]:
     keyed = keyed.withColumn("tkey", F.xxhash64("t")).withColumn("size", F.length("t").cast("bigint"))
     all_anchors = scratch.save(_anchor_rows(keyed, plan))
     often = all_anchors.groupBy("h").agg(F.sum("n").alias("total"), (F.min("c") < F.max("c")).alias("differ")).where("total > 1").select("h", "differ")
+    often = scratch.save(often)  # a table of its own leaves the join below free to split a hot anchor
     dup = scratch.save(all_anchors.join(often, "h"))
     scratch.drop(all_anchors)
     del all_anchors, often
