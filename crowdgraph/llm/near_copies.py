@@ -1,0 +1,157 @@
+"""Near copies by exact Jaccard similarity of five-word shingles.
+
+Candidates share a band of minima of the hashed shingles; each text lies in ``BANDS`` buckets, and two texts of
+similarity s share one with probability 1 - (1 - s**ROWS)**BANDS (0.9998 at 0.8). Every link is verified on the
+whole shingle sets. Texts with equal sets are one key. A bucket is first compared with one of its keys, which joins
+most of a large group of copies; then every pair of a bucket that is still in different components is compared, so
+no bucket is capped.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
+import xxhash
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+from pyspark.sql.types import BinaryType, StructField, StructType
+
+from crowdgraph.llm.common import as_bytes, map_rows
+from crowdgraph.operators.components import star_forest
+from crowdgraph.plans.materialize import Scratch
+
+#: Words in a shingle, least similarity of a link, seed of the shingle hash, buckets of a text and minima in one.
+WIDTH, LIKE, SEED, BANDS, ROWS = 5, 0.8, 42, 16, 4
+#: Rounds in which a bucket is compared with one of its keys only, before all remaining pairs are.
+STARS = 2
+#: Shingles times minima at a time.
+CHUNK = 512
+_DRAW = np.random.default_rng(SEED).integers(0, 2**63, (2, BANDS * ROWS), dtype=np.uint64)
+FLIP, FACTOR = _DRAW[0] << np.uint64(1), _DRAW[1] << np.uint64(1) | np.uint64(1)
+
+
+def shingles(text: bytes) -> np.ndarray:
+    """Sorted distinct hashes of the shingles of one text; a text of fewer words is one shingle."""
+    words = text.lower().split()
+    if len(words) <= WIDTH:
+        return np.array([xxhash.xxh64_intdigest(b" ".join(words), SEED)], np.uint64)
+    flat = b" ".join(words)
+    ends = np.cumsum([len(w) + 1 for w in words]) - 1
+    starts = [0, *(ends[: -WIDTH] + 1).tolist()]
+    return np.unique(np.array([xxhash.xxh64_intdigest(flat[a:b], SEED) for a, b in zip(starts, ends[WIDTH - 1 :].tolist(), strict=True)], np.uint64))
+
+
+def key_of(h: np.ndarray) -> bytes:
+    return xxhash.xxh3_128_digest(h.tobytes())
+
+
+def bands_of(h: np.ndarray) -> list[int]:
+    low = np.full(BANDS * ROWS, 2**64 - 1, np.uint64)
+    for at in range(0, len(h), CHUNK):
+        np.minimum(low, ((h[at : at + CHUNK, None] ^ FLIP) * FACTOR).min(0), out=low)
+    return [int(np.uint64(xxhash.xxh64_intdigest(low[b * ROWS : (b + 1) * ROWS].tobytes(), b)).view(np.int64)) for b in range(BANDS)]
+
+
+def prints(docs: DataFrame) -> DataFrame:
+    """``(doc_id, key, bands)`` of whole texts; a null text has no words."""
+
+    def one(doc_id, text: bytes) -> tuple:
+        h = shingles(text)
+        return doc_id, key_of(h), bands_of(h)
+
+    return map_rows(docs.select("doc_id", as_bytes().alias("t")), one, "doc_id bigint, key binary, bands array<bigint>", None, 500)
+
+
+def _verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """The pairs whose shingle sets have a similarity of ``LIKE`` or more."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keep = []
+            for a, b in zip(batch.column(2), batch.column(3), strict=True):
+                x, y = np.frombuffer(a.as_buffer(), np.uint64), np.frombuffer(b.as_buffer(), np.uint64)
+                both = len(np.intersect1d(x, y, assume_unique=True)) if min(len(x), len(y)) >= LIKE * max(len(x), len(y)) else 0
+                keep.append(both >= LIKE * (len(x) + len(y) - both))
+            yield pa.RecordBatch.from_arrays(batch.columns[:2], names=["left_id", "right_id"]).filter(pa.array(keep, pa.bool_()))
+
+    a, b = sets.select(F.col("key").alias("left_id"), F.col("h").alias("a")), sets.select(F.col("key").alias("right_id"), F.col("h").alias("b"))
+    return pairs.join(a, "left_id").join(b, "right_id").select("left_id", "right_id", "a", "b").mapInArrow(run, "left_id binary, right_id binary")
+
+
+def _sets(docs: DataFrame, found: DataFrame, keys: DataFrame) -> DataFrame:
+    """``(key, h)`` of ``keys``, from one document each; documents without an id are all read again."""
+    ids = found.join(keys, "key", "left_semi").groupBy("key").agg(F.min("doc_id").alias("doc_id")).select("doc_id").where("doc_id is not null").distinct()
+    some = docs.select("doc_id", "text")
+    some = some.join(ids, "doc_id", "left_semi").unionByName(some.where("doc_id is null"))
+
+    def one(doc_id, text: bytes) -> tuple:
+        h = shingles(text)
+        return key_of(h), h.tobytes()
+
+    read = map_rows(some.select("doc_id", as_bytes().alias("t")), one, "key binary, h binary", None, 200)
+    return read.join(keys, "key", "left_semi").groupBy("key").agg(F.first("h").alias("h"))
+
+
+def _labelled(rows: DataFrame, links: DataFrame) -> DataFrame:
+    forest = star_forest(links).select(F.col("u").alias("key"), F.col("v").alias("root"))
+    return rows.drop("label").join(forest, "key", "left").withColumn("label", F.coalesce("root", "key")).drop("root")
+
+
+def links(docs: DataFrame, found: DataFrame) -> DataFrame:
+    """``found`` as from ``prints`` -> ``(left_id, right_id)`` keys whose links connect what all verified candidates connect."""
+    scratch = Scratch(docs.sparkSession, "near_copies")
+    keys = found.groupBy("key").agg(F.first("bands").alias("bands"))
+    every = scratch.save(keys.select("key", F.posexplode("bands").alias("b", "h")))
+    full = scratch.save(every.groupBy("b", "h").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("b", "h"))
+    rows = scratch.save(every.join(full, ["b", "h"]).withColumn("label", F.col("key")))
+    scratch.drop(every)
+    sets = scratch.save(_sets(docs, found, scratch.save(rows.select("key").distinct())))
+    out = scratch.save(rows.where("false").select(F.col("key").alias("left_id"), F.col("key").alias("right_id")))
+    for k in range(STARS + 1):
+        mixed = rows.groupBy("b", "h").agg(F.min("label").alias("x"), F.max("label").alias("y"), F.min_by(F.struct("key", "label"), F.xxhash64("key", "b", F.lit(k))).alias("c")).where("x <> y")
+        open_ = scratch.save(mixed.select("b", "h", F.col("c.key").alias("c"), F.col("c.label").alias("c_label")))
+        inside = rows.join(open_, ["b", "h"])
+        if k < STARS:
+            pairs = inside.where("label <> c_label").select(F.least("c", "key").alias("left_id"), F.greatest("c", "key").alias("right_id"))
+        else:
+            inside = scratch.save(inside.select("b", "h", "label", "key"))
+            groups = inside.select("b", "h", "label").distinct()
+            apart = groups.join(groups.withColumnRenamed("label", "other"), ["b", "h"]).where("label < other")
+            one = apart.join(inside.select("b", "h", "label", F.col("key").alias("p")), ["b", "h", "label"])
+            two = one.join(inside.select("b", "h", F.col("label").alias("other"), F.col("key").alias("q")), ["b", "h", "other"])
+            pairs = two.select(F.least("p", "q").alias("left_id"), F.greatest("p", "q").alias("right_id"))
+        new = _verified(scratch.save(pairs.distinct()), sets)
+        out = scratch.save(out.unionByName(new))
+        if k < STARS:
+            rows = scratch.save(_labelled(rows, out))
+    return out
+
+
+def keep_one(docs: DataFrame) -> DataFrame:
+    """The rows of ``docs`` that stay when one document of each component of near copies is kept: the one with the least id.
+
+    Of several rows with that id one is kept, by the hash of its text. Rows with a null id go where their
+    component has an id; where it has none, one is kept for the component. Columns stay.
+    """
+    columns = [F.col(c) for c in docs.columns]
+    scratch = Scratch(docs.sparkSession, "near_copies")
+    found = scratch.save(prints(docs))
+    forest = star_forest(links(docs, found)).select(F.col("u").alias("key"), F.col("v").alias("root"))
+    by_key = found.groupBy("key").agg(F.min("doc_id").alias("first_id"))
+    parts = scratch.save(by_key.join(forest, "key", "left").groupBy(F.coalesce("root", "key").alias("root")).agg(F.min("first_id").alias("component_id")))
+    first = parts.select(F.col("component_id").alias("doc_id")).where("doc_id is not null").distinct()
+    row = lambda df, key: df.groupBy(key).agg(F.min_by(F.struct(*columns), F.xxhash64("text")).alias("_row")).select("_row.*")
+    named = row(docs.join(first, "doc_id", "left_semi"), "doc_id")
+    at = docs.columns.index("text")
+    schema = StructType([*docs.schema.fields, StructField("_key", BinaryType())])
+
+    def keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            key = [key_of(shingles(t or b"")) for t in b.column(at).cast(pa.binary()).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(key, pa.binary())], names=[*b.schema.names, "_key"])
+
+    alone = parts.where("component_id is null").select(F.col("root").alias("_key"))
+    nameless = docs.where("doc_id is null").mapInArrow(keyed, schema).join(alone, "_key", "left_semi")
+    return named.unionByName(row(nameless, "_key"))

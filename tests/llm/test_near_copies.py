@@ -1,0 +1,51 @@
+import numpy as np
+import pytest
+
+from crowdgraph.llm import near_copies
+
+
+def shingles(t):
+    w = (t or "").encode().lower().split()
+    return {b" ".join(w[i : i + 5]) for i in range(max(1, len(w) - 4))}
+
+
+def kept(rows):
+    """Least ids of the components of all pairs with a Jaccard similarity of 0.8 or more."""
+    sets, root = [shingles(t) for _, t in rows], list(range(len(rows)))
+    for i in range(len(rows)):
+        for j in range(i):
+            n = len(sets[i] & sets[j])
+            if n >= 0.8 * (len(sets[i]) + len(sets[j]) - n):
+                a, b = root[i], root[j]
+                root = [a if r == b else r for r in root]
+    return {min(rows[i][0] for i in range(len(rows)) if root[i] == r) for r in set(root)}
+
+
+@pytest.mark.parametrize("stars", [0, 2])
+def test_the_stage_keeps_what_brute_force_keeps(spark, monkeypatch, stars):
+    corpus_pipeline = pytest.importorskip("corpus_pipeline")
+    monkeypatch.setattr(near_copies, "STARS", stars)
+    rng = np.random.default_rng(4)
+    words = [f"w{i}" for i in range(400)]
+    texts = ["", None, "  ", "one", "One", "a b c d e", "a b c d e f"]
+    for length in (40, 90, 200):
+        for _ in range(4):
+            base = rng.choice(words, length).tolist()
+            for k in range(7):
+                w = list(base)
+                for at in rng.choice(length, min(k, length // 45), replace=False):
+                    w[at] = f"x{rng.integers(9)}"
+                texts.append(" ".join(w).upper() if k == 3 else " ".join(w) + " tail" * (k % 2))
+    rows = [(int(i), t) for i, t in zip(rng.permutation(len(texts)), texts, strict=True)]
+    want = kept(rows)
+    got = corpus_pipeline.drop_near_copies(spark, spark.createDataFrame(rows, "doc_id bigint, text string"), "")
+    assert {r.doc_id for r in got.collect()} == want and len(want) < 0.8 * len(rows)
+
+
+def test_rows_without_id_and_repeated_rows(spark):
+    text = " ".join(f"w{i}" for i in range(60))
+    near = text + " end"
+    rows = [(None, near, 1), (9, text, 2), (9, text, 2), (None, "alone " + "b c d e f g " * 9, 3), (None, "alone " + "b c d e f g " * 9, 3)]
+    got = near_copies.keep_one(spark.createDataFrame(rows, "doc_id bigint, text string, other int"))
+    assert got.columns == ["doc_id", "text", "other"] and sorted((str(r.doc_id), r.other) for r in got.collect()) == [("9", 2), ("None", 3)]
+    assert near_copies.keep_one(got.where("false")).count() == 0
