@@ -2,7 +2,8 @@
 
 A public vocabulary with byte fallback splits every whole text. Three measures follow: characters per token,
 share of byte-fallback tokens, entropy of the tokens. A text is rejected where a measure leaves the band of
-its language, or of its script where the language has none.
+its language, or of its script where the language has none. With labels the bands are quantiles of the trusted
+texts by language or script and length, over all documents; without, or with few trusted texts, fixed wide ones.
 """
 
 from __future__ import annotations
@@ -15,10 +16,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from crowdgraph.llm.common import as_bytes, map_rows
+from crowdgraph.plans.materialize import Scratch
 
 #: Bands by language code, by script and by default: characters per token (low, high), most byte-fallback share,
-#: least entropy in bits of a text with ENTROPY_WORDS words or more, most entropy share. They are wide: they
-#: leave room for any prose of the language and reject what a vocabulary can't read or what says one thing over and over.
+#: least entropy in bits of a text with ENTROPY_WORDS words or more. They are wide and hold only where no
+#: trusted texts give narrower ones: they reject what a vocabulary can't read and what says one thing over and over.
 LATIN = {"low": 1.25, "high": 9.0, "bytes": 0.20, "entropy": 3.0}
 BANDS: dict[str, dict[str, float]] = {
     "en": {"low": 1.3, "high": 9.0, "bytes": 0.15, "entropy": 3.0},
@@ -32,6 +34,9 @@ BANDS: dict[str, dict[str, float]] = {
     "other": {"low": 0.2, "high": 9.0, "bytes": 0.95, "entropy": 2.0},
 }
 ENTROPY_WORDS = 50
+#: Fitted bands: share of the trusted texts outside each limit, least trusted texts of a band, room over the
+#: byte-fallback share of the trusted, and the length classes (powers of two of words; shorter and longer count as the ends).
+TAIL, LEAST_TRUSTED, BYTE_ROOM, SHORT, LONG = 0.005, 30, 0.01, 6, 10
 SYMBOLS = b"#*$%&|<>"
 #: Words in a task's cache when it is emptied.
 CACHE = 300_000
@@ -115,12 +120,39 @@ def within(band: dict[str, float], n_words: int, per_token: float | None, share:
     return band["low"] <= per_token <= band["high"] and share <= band["bytes"] and (n_words < ENTROPY_WORDS or entropy >= band["entropy"])
 
 
-def quality(docs: DataFrame, path: str | None = None, bands: dict[str, dict[str, float]] | None = None) -> DataFrame:
+def _limits(trusted: DataFrame, *by: str) -> DataFrame:
+    ends = lambda c: F.percentile_approx(c, F.array(F.lit(TAIL), F.lit(1 - TAIL)), F.lit(10_000))
+    found = trusted.groupBy(*by).agg(F.count(F.lit(1)).alias("n"), F.struct(ends("chars_per_token").alias("chars"), ends("token_entropy").alias("entropy"), (ends("byte_share")[1] + BYTE_ROOM).alias("bytes")).alias("own"))
+    return found.where(F.col("n") >= LEAST_TRUSTED).drop("n")
+
+
+def _fitted(measured: DataFrame, labels: DataFrame) -> DataFrame:
+    """``kept`` by bands of the trusted texts (quality 1) that pass the base rules: of the band and length class, else of the band, else the fixed ones."""
+    trusted = labels.where("quality = 1 and doc_id is not null").select("doc_id").distinct()
+    size = F.least(F.greatest(F.floor(F.log2("n_words")), F.lit(SHORT)), F.lit(LONG)).cast("int")
+    rows = measured.withColumn("size", size)
+    good = Scratch(measured.sparkSession, "trusted").save(rows.where("not base_failed and n_tokens > 0").join(trusted.hint("merge"), "doc_id", "left_semi"))
+    by_band = _limits(good, "band").withColumnRenamed("own", "rest")
+    both = rows.join(F.broadcast(_limits(good, "band", "size")), ["band", "size"], "left").join(F.broadcast(by_band), "band", "left")
+    b = F.coalesce("own", "rest")
+    inside = F.col("chars_per_token").between(b["chars"][0], b["chars"][1]) & F.col("token_entropy").between(b["entropy"][0], b["entropy"][1]) & (F.col("byte_share") <= b["bytes"])
+    kept = ~F.col("base_failed") & F.when(b.isNull(), F.col("kept")).otherwise(F.coalesce(inside, F.lit(False)))
+    return both.withColumn("kept", kept).select(*measured.columns)
+
+
+def rejections(verdicts: DataFrame, labels: DataFrame) -> DataFrame:
+    """``(quality, texts, base_failed, out_of_band)``: how many texts of each label the rules and the bands reject (null: unlabelled)."""
+    label = labels.where("doc_id is not null").groupBy("doc_id").agg(F.max("quality").alias("quality"))
+    return verdicts.join(label, "doc_id", "left").groupBy("quality").agg(F.count(F.lit(1)).alias("texts"), F.count_if("base_failed").alias("base_failed"), F.count_if(~F.col("base_failed") & ~F.col("kept")).alias("out_of_band"))
+
+
+def quality(docs: DataFrame, path: str | None = None, bands: dict[str, dict[str, float]] | None = None, labels: DataFrame | None = None) -> DataFrame:
     """``docs(doc_id, text, lang)`` -> base counts, fertility measures and verdict, one row for each row of ``docs``.
 
     Columns: doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, kept, n_tokens,
     chars_per_token, byte_share, token_entropy, band. Null text: no words (base_failed). Null or unknown
-    ``lang``, or no such column: the band of the text's script. Repeated rows and null ids stay.
+    ``lang``, or no such column: the band of the text's script. Repeated rows and null ids stay. With
+    ``labels(doc_id, quality)`` the bands are fitted to the trusted texts.
     """
     own = bands or BANDS
 
@@ -138,4 +170,5 @@ def quality(docs: DataFrame, path: str | None = None, bands: dict[str, dict[str,
 
     lang = F.col("lang").cast("string") if "lang" in docs.columns else F.lit(None).cast("string")
     schema = "doc_id bigint, n_words bigint, word_chars bigint, n_symbols bigint, n_dup_lines bigint, n_repeat_words bigint, base_failed boolean, kept boolean, n_tokens bigint, chars_per_token double, byte_share double, token_entropy double, band string"
-    return map_rows(docs.select("doc_id", as_bytes().alias("t"), lang.alias("l")), one, schema, start, 500)
+    measured = map_rows(docs.select("doc_id", as_bytes().alias("t"), lang.alias("l")), one, schema, start, 500)
+    return measured if labels is None else _fitted(Scratch(docs.sparkSession, "fertility").save(measured), labels)
