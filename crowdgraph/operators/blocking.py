@@ -7,23 +7,23 @@ from pyspark.sql import functions as F
 
 from crowdgraph.sources.records import NORMAL
 
+#: Records on either side of one cell of a large block.
+CELL = 1000
+
 
 def normal_key(text: Column) -> Column:
     """Lower case, everything but letters and digits one space, trimmed."""
     return F.trim(F.regexp_replace(F.lower(F.coalesce(text, F.lit(""))), NORMAL, " "))
 
 
-def block_pairs(records: DataFrame, key: Column, most: int | None = None) -> DataFrame:
-    """Pairs of records with one key. Blocks over ``most`` records are linked to their least record only, which keeps them connected."""
+def block_pairs(records: DataFrame, key: Column) -> DataFrame:
+    """All pairs of records with one key. A block over ``CELL`` records is cut into a grid of cells, so no task holds it whole."""
     k = records.select("record_id", key.alias("k")).where("k is not null")
-    size = k.groupBy("k").agg(F.count(F.lit(1)).alias("n"), F.min("record_id").alias("least"))
-    k = k.join(size, "k")
-    small = k if most is None else k.where(F.col("n") <= most)
-    a, b = small.select("k", F.col("record_id").alias("left_id")), small.select("k", F.col("record_id").alias("right_id"))
-    pairs = a.join(b, "k").where("left_id < right_id").select("left_id", "right_id")
-    if most is not None:
-        pairs = pairs.unionByName(k.where(F.col("n") > most).where("record_id <> least").select(F.col("least").alias("left_id"), F.col("record_id").alias("right_id")))
-    return pairs.distinct()
+    size = k.groupBy("k").agg(F.ceil(F.count(F.lit(1)) / CELL).cast("int").alias("n"))
+    k = k.join(size, "k").withColumn("own", F.pmod(F.xxhash64("record_id"), "n").cast("int")).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("n") - 1)))
+    a = k.select("k", F.col("own").alias("i"), F.col("other").alias("j"), F.col("record_id").alias("left_id"))
+    b = k.select("k", F.col("other").alias("i"), F.col("own").alias("j"), F.col("record_id").alias("right_id"))
+    return a.join(b, ["k", "i", "j"]).where("left_id < right_id").select("left_id", "right_id").distinct()
 
 
 def tokens(text: Column) -> Column:
@@ -38,13 +38,22 @@ def token_jaccard(records: DataFrame, pairs: DataFrame) -> DataFrame:
     return j.select("left_id", "right_id", F.when(F.size("a") + F.size("b") > 0, n / (F.size("a") + F.size("b") - n)).otherwise(1.0).alias("jaccard"))
 
 
-def minhash_pairs(records: DataFrame, bands: int = 8, rows: int = 4, most: int | None = 200) -> DataFrame:
-    """Candidates that share a band of minima of hashed words; a row's minima come from its own words only."""
+def minhash_pairs(records: DataFrame, bands: int = 8, rows: int = 4) -> DataFrame:
+    """Candidates that share a band of minima of hashed words; a row's minima come from its own words only.
+
+    Records with the same words are banded as one, their least, and take its place in every pair.
+    """
     t = records.select("record_id", tokens(F.col("payload").cast("string")).alias("t")).where("size(t) > 0")
     low = lambda k: F.array_min(F.transform("t", lambda w: F.xxhash64(F.lit(k), w)))
     band = lambda b: F.struct(F.lit(b).alias("b"), F.xxhash64(*[low(b * rows + r) for r in range(rows)]).alias("h"))
-    keyed = t.select("record_id", F.explode(F.array(*[band(b) for b in range(bands)])).alias("x"))
-    return block_pairs(keyed.select("record_id", "x"), F.struct("x.b", "x.h"), most)
+    t = t.withColumn("t", F.array_sort("t"))
+    kinds = t.groupBy("t").agg(F.min("record_id").alias("record_id"))
+    keyed = kinds.select("record_id", F.explode(F.array(*[band(b) for b in range(bands)])).alias("x"))
+    pairs = block_pairs(keyed.select("record_id", "x"), F.struct("x.b", "x.h")).toDF("p", "q")
+    member = t.join(kinds.withColumnRenamed("record_id", "kind"), "t").select("kind", "record_id")
+    p, q = member.toDF("p", "u"), member.toDF("q", "v")
+    across = pairs.join(p, "p").join(q, "q").where("u <> v").select(F.least("u", "v").alias("left_id"), F.greatest("u", "v").alias("right_id"))
+    return across.unionByName(block_pairs(member, F.col("kind"))).distinct()
 
 
 def cosine(a: Column, b: Column) -> Column:
@@ -58,7 +67,7 @@ def vector_cosine(records: DataFrame, pairs: DataFrame) -> DataFrame:
     return j.select("left_id", "right_id", cosine(F.col("a"), F.col("b")).alias("cosine"))
 
 
-def plane_pairs(records: DataFrame, dim: int, tables: int = 4, bits: int = 8, most: int | None = 200) -> DataFrame:
+def plane_pairs(records: DataFrame, dim: int, tables: int = 4, bits: int = 8) -> DataFrame:
     """Candidates on one side of all ``bits`` random planes of a table; planes are signs from a hash."""
     def side(t: int, b: int) -> Column:
         sign = F.array(*[F.lit(1.0 if hash((t, b, i, 7)) & 1 else -1.0) for i in range(dim)])
@@ -67,7 +76,7 @@ def plane_pairs(records: DataFrame, dim: int, tables: int = 4, bits: int = 8, mo
 
     code = lambda t: F.struct(F.lit(t).alias("t"), F.concat(*[side(t, b) for b in range(bits)]).alias("c"))
     keyed = records.select("record_id", F.explode(F.array(*[code(t) for t in range(tables)])).alias("x"))
-    return block_pairs(keyed, F.struct("x.t", "x.c"), most)
+    return block_pairs(keyed, F.struct("x.t", "x.c"))
 
 
 def edit_distance(records: DataFrame, pairs: DataFrame) -> DataFrame:
