@@ -277,14 +277,14 @@ def covered(docs: DataFrame, plan: Repeats) -> tuple[DataFrame, DataFrame]:
     free()
     groups = contexts.groupBy("h").agg(F.count(F.lit(1)).alias("k"))
     large = groups.where(F.col("k") > GROUP).select("h")
-    decided = _decided(contexts.join(large, "h", "left_anti").repartition("h").sortWithinPartitions("h"), plan).unionByName(_counted(contexts.join(large, "h", "left_semi"), plan))
-    runs = scratch.save(decided)
+    runs = scratch.save(_decided(contexts.join(large, "h", "left_anti").repartition("h").sortWithinPartitions("h"), plan).unionByName(_counted(contexts.join(large, "h", "left_semi"), plan)))
     free()
-    full = dup.groupBy("h", "c").agg(F.sum("n").alias("n")).where("n > 1").select("h", "c", F.lit(True).alias("full"))
-    rows = dup.select("tkey", "size", "pos", "h", "c").distinct().join(full, ["h", "c"], "left").join(runs, ["h", "c"], "left").where("full or runs is not null")
+    whole = dup.groupBy("h", "c").agg(F.sum("n").alias("n")).where("n > 1").select("h", "c", F.lit(None).cast(runs.schema["runs"].dataType).alias("runs"))
+    decided = scratch.save(runs.unionByName(whole))  # the join below stands alone between two shuffles, so Spark can split a hot context
     # an equal context elsewhere: all of it, if it holds a window; the end of the text cuts it where the symbols end
-    own = F.when(F.col("full"), F.array(F.struct(F.greatest(F.col("pos") - left, F.lit(0)).alias("a"), (F.col("pos") + length).alias("b")))).otherwise(F.transform("runs", lambda r: F.struct((r["a"] + F.col("pos")).alias("a"), (r["b"] + F.col("pos")).alias("b"))))
-    cover = rows.select("tkey", "size", own.alias("own")).groupBy("tkey", "size").agg(F.flatten(F.collect_list("own")).alias("runs"))
+    own = F.when(F.col("runs").isNull(), F.array(F.struct(F.greatest(F.col("pos") - left, F.lit(0)).alias("a"), (F.col("pos") + length).alias("b")))).otherwise(F.transform("runs", lambda r: F.struct((r["a"] + F.col("pos")).alias("a"), (r["b"] + F.col("pos")).alias("b"))))
+    rows = dup.select("tkey", "size", "pos", "h", "c").join(decided, ["h", "c"])
+    cover = rows.select("tkey", "size", own.alias("own")).groupBy("tkey", "size").agg(F.flatten(F.collect_set("own")).alias("runs"))
     return keyed, scratch.save(cover)
 
 
