@@ -6,6 +6,10 @@ code of length 31: a perfect covering code of radius 1, so every block value has
 the radius (its home). Each fingerprint is replicated to the 1 or 16 anchors within radius + 1 of each
 block, so it meets the home anchor of every fingerprint that differs from it by one bit of that block.
 Fingerprints are compared per anchor only; an anchor returns a spanning forest of the links it holds, never all pairs.
+
+``similar`` widens the same covering for texts that share 0.8 of their shingles, which differ in far more than three bits:
+eight blocks of 31 bits, replicated to the anchors within two bits, so that texts meet that differ in two bits of a
+block. What meets is compared with centres of its anchor only, and every link is verified on the whole shingle sets.
 """
 
 from __future__ import annotations
@@ -29,6 +33,11 @@ SEED, BLOCK, THRESHOLD = 42, 31, 3
 CELL = 4096
 #: Shingles hashed at a time.
 CHUNK = 1 << 15
+#: Fixed values of the wide covering: words in a shingle, least Jaccard similarity of a link, blocks, centres of an anchor, share of bits beyond which a pair is not verified.
+WIDTH, LIKE, BLOCKS, CENTRES, FAR = 5, 0.8, 8, 3, 0.25
+
+_DRAW = np.random.default_rng(SEED).integers(0, 2**63, (2, BLOCKS // 2), dtype=np.uint64)
+FLIP, FACTOR = _DRAW[0] << np.uint64(1), _DRAW[1] << np.uint64(1) | np.uint64(1)
 
 
 def fingerprint(text: bytes, width: int = 3) -> int:
@@ -153,6 +162,187 @@ def classes(prints: DataFrame, threshold: int = THRESHOLD) -> DataFrame:
     return rooted.join(least, "root").select("fp", "component_id")
 
 
+def shingle_set(text: bytes, width: int = WIDTH) -> np.ndarray:
+    """Sorted distinct hashes of the shingles of one text; a text of fewer words is one shingle."""
+    words = text.lower().split()
+    if len(words) <= width:
+        return np.array([xxhash.xxh64_intdigest(b" ".join(words), SEED)], np.uint64)
+    flat = b" ".join(words)
+    ends = np.cumsum([len(w) + 1 for w in words]) - 1
+    starts = [0, *(ends[:-width] + 1).tolist()]
+    return np.unique(np.array([xxhash.xxh64_intdigest(flat[a:b], SEED) for a, b in zip(starts, ends[width - 1 :].tolist(), strict=True)], np.uint64))
+
+
+def key_of(h: np.ndarray) -> int:
+    """Name of a shingle set: equal sets are one key."""
+    return xxhash.xxh3_64_intdigest(h.tobytes(), len(h)) - (1 << 63)
+
+
+def blocks_of(h: np.ndarray) -> list[int]:
+    """Blocks of the wide fingerprint, the majority bits of ``BLOCKS`` / 2 hashes derived from each shingle's; bits are added in byte lanes."""
+    n_words = BLOCKS // 2
+    total = np.zeros((8, n_words * 8), np.int64)
+    lane = np.uint64(0x0101010101010101)
+    for at in range(0, len(h), 255 * 64):
+        part = h[at : at + 255 * 64]
+        x = np.zeros((-(-len(part) // 255) * 255, n_words), np.uint64)
+        x[: len(part)] = (part[:, None] ^ FLIP) * FACTOR
+        x[: len(part)] ^= x[: len(part)] >> np.uint64(31)
+        x[: len(part)] *= FACTOR[::-1]
+        x[: len(part)] ^= x[: len(part)] >> np.uint64(29)
+        for k in range(8):
+            sums = ((x >> np.uint64(k)) & lane).reshape(-1, 255, n_words).sum(1, dtype=np.uint64)
+            total[k] += sums.view(np.uint8).reshape(len(sums), -1).sum(0, dtype=np.int64)
+    bits = (2 * total > len(h)).reshape(8, n_words, 8).transpose(1, 2, 0).reshape(n_words, 64)
+    words = np.packbits(bits, axis=1, bitorder="little").view(np.uint64).ravel().tolist()
+    return [w >> BLOCK * half & (1 << BLOCK) - 1 for w in words for half in (0, 1)]
+
+
+def wide_prints(docs: DataFrame) -> DataFrame:
+    """``(doc_id, key, size, blocks)`` of whole texts; a null text has no words."""
+
+    def one(doc_id, text: bytes) -> tuple:
+        h = shingle_set(text)
+        return doc_id, key_of(h), len(h), blocks_of(h)
+
+    return map_rows(docs.select("doc_id", as_bytes().alias("t")), one, "doc_id bigint, key bigint, size bigint, blocks array<bigint>", None, 500)
+
+
+def _stars(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Rows ``(block, anchor, key)`` sorted by block and anchor -> each key of an anchor with the anchor's centres, least by a hash of the key."""
+    rest: list[np.ndarray] | None = None
+
+    def pairs(part: list[np.ndarray]) -> pa.RecordBatch:
+        key = part[2]
+        edge = np.append(True, (part[0][1:] != part[0][:-1]) | (part[1][1:] != part[1][:-1]))
+        group = np.cumsum(edge) - 1
+        more = (np.bincount(group) > 1)[group]
+        key, group = key[more], group[more]
+        out: list[np.ndarray] = [np.zeros((2, 0), np.int64)]
+        if len(key):
+            first = np.nonzero(np.append(True, group[1:] != group[:-1]))[0]
+            place = np.cumsum(np.append(True, group[1:] != group[:-1])) - 1
+            for k in range(CENTRES):
+                mixed = (key.view(np.uint64) ^ FLIP[k % len(FLIP)]) * FACTOR[k % len(FACTOR)]
+                order = np.lexsort((mixed, group))
+                centre = key[order[first]][place]
+                apart = centre != key
+                out.append(np.stack([np.minimum(centre, key), np.maximum(centre, key)])[:, apart])
+        both = np.unique(np.concatenate(out, axis=1), axis=1)
+        return pa.RecordBatch.from_arrays([pa.array(both[0], pa.int64()), pa.array(both[1], pa.int64())], names=["left_id", "right_id"])
+
+    for batch in batches:
+        part = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
+        if rest is not None:
+            part = [np.concatenate(x) for x in zip(rest, part, strict=True)]
+        if not len(part[0]):
+            continue
+        last = (part[0] == part[0][-1]) & (part[1] == part[1][-1])
+        n = len(last) - int(last.sum())
+        rest = [c[n:] for c in part]
+        if n:
+            yield pairs([c[:n] for c in part])
+    if rest is not None and len(rest[0]):
+        yield pairs(rest)
+
+
+def _starred(rows: DataFrame) -> DataFrame:
+    laid = rows.select("block", "anchor", "key").repartition("block", "anchor").sortWithinPartitions("block", "anchor")
+    return laid.mapInArrow(_stars, "left_id bigint, right_id bigint")
+
+
+def candidates(prints: DataFrame) -> DataFrame:
+    """``prints(key, size, blocks)`` distinct -> ``(left_id, right_id)`` that meet at an anchor and differ in few bits in all.
+
+    Keys with an equal block meet there, and one of them stands for the value at the anchors within two bits, so a large
+    group of copies is not replicated. A pair whose sizes, or whose bits in all, rule out the similarity goes.
+    """
+    scratch = Scratch(prints.sparkSession, "similar")
+    cells = prints.select("key", F.posexplode("blocks").alias("block", "value"))
+    equal = _starred(cells.select("block", F.col("value").alias("anchor"), "key"))
+    values = cells.groupBy("block", "value").agg(F.min("key").alias("key"))
+    near = _starred(values.select("block", F.explode(_anchors(F.col("value"))[1]).alias("anchor"), "key"))
+    pairs = scratch.save(equal.unionByName(near).distinct())
+    a = prints.select(F.col("key").alias("left_id"), F.col("size").alias("n"), F.col("blocks").alias("x"))
+    b = prints.select(F.col("key").alias("right_id"), F.col("size").alias("m"), F.col("blocks").alias("y"))
+    differ = F.aggregate(F.zip_with("x", "y", lambda x, y: F.bit_count(x.bitwiseXOR(y))), F.lit(0), lambda s, v: s + v)
+    far = F.least("n", "m") < LIKE * F.greatest("n", "m")
+    return pairs.join(a, "left_id").join(b, "right_id").where(~far & (differ <= int(FAR * BLOCK * BLOCKS))).select("left_id", "right_id")
+
+
+def _verified(pairs: DataFrame, sets: DataFrame) -> DataFrame:
+    """The pairs whose shingle sets have a similarity of ``LIKE`` or more."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keep = []
+            for a, b in zip(batch.column(2), batch.column(3), strict=True):
+                x, y = np.frombuffer(a.as_buffer(), np.uint64), np.frombuffer(b.as_buffer(), np.uint64)
+                both = len(np.intersect1d(x, y, assume_unique=True))
+                keep.append(both >= LIKE * (len(x) + len(y) - both))
+            yield pa.RecordBatch.from_arrays(batch.columns[:2], names=["left_id", "right_id"]).filter(pa.array(keep, pa.bool_()))
+
+    a, b = sets.select(F.col("key").alias("left_id"), F.col("h").alias("a")), sets.select(F.col("key").alias("right_id"), F.col("h").alias("b"))
+    return pairs.join(a, "left_id").join(b, "right_id").select("left_id", "right_id", "a", "b").mapInArrow(run, "left_id bigint, right_id bigint")
+
+
+def _sets(docs: DataFrame, found: DataFrame, keys: DataFrame) -> DataFrame:
+    """``(key, h)`` of ``keys``, from one document each; documents without an id are all read again."""
+    ids = found.join(keys, "key", "left_semi").groupBy("key").agg(F.min("doc_id").alias("doc_id")).select("doc_id").where("doc_id is not null").distinct()
+    some = docs.select("doc_id", "text")
+    some = some.join(ids, "doc_id", "left_semi").unionByName(some.where("doc_id is null"))
+
+    def one(doc_id, text: bytes) -> tuple:
+        h = shingle_set(text)
+        return key_of(h), h.tobytes()
+
+    read = map_rows(some.select("doc_id", as_bytes().alias("t")), one, "key bigint, h binary", None, 200)
+    return read.join(keys, "key", "left_semi").groupBy("key").agg(F.first("h").alias("h"))
+
+
+def similar(docs: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """``docs(doc_id, text)`` -> (``(key, root, component_id)``, ``(doc_id, key)``): shingle sets with the least doc_id that links of ``LIKE`` or more reach from them, and the set of every row.
+
+    Links are pairs of different sets that meet at an anchor with one of its centres. A null id is the least only
+    where a component has no other.
+    """
+    scratch = Scratch(docs.sparkSession, "similar")
+    found = scratch.save(wide_prints(docs))
+    prints = found.groupBy("key").agg(F.first("size").alias("size"), F.first("blocks").alias("blocks"))
+    pairs = scratch.save(candidates(scratch.save(prints)))
+    keys = scratch.save(pairs.select(F.explode(F.array("left_id", "right_id")).alias("key")).distinct())
+    links = _verified(pairs, scratch.save(_sets(docs, found, keys)))
+    forest = star_forest(links).select(F.col("u").alias("key"), F.col("v").alias("root"))
+    rooted = found.groupBy("key").agg(F.min("doc_id").alias("first_id")).join(forest, "key", "left").withColumn("root", F.coalesce("root", "key"))
+    least = rooted.groupBy("root").agg(F.min("first_id").alias("component_id"))
+    return rooted.join(least, "root").select("key", "root", "component_id"), found.select("doc_id", "key")
+
+
+def keep_one_similar(docs: DataFrame) -> DataFrame:
+    """The rows of ``docs`` that stay when one document of each component of ``similar`` is kept: the one with the least id.
+
+    Of several rows with that id one is kept, by the hash of its text. Rows with a null id go where their
+    component has an id; where it has none, one is kept for the component. Columns stay.
+    """
+    columns = [F.col(c) for c in docs.columns]
+    scratch = Scratch(docs.sparkSession, "similar")
+    parts = scratch.save(similar(docs)[0])
+    first = parts.select(F.col("component_id").alias("doc_id")).where("doc_id is not null").distinct()
+    row = lambda df, key: df.groupBy(key).agg(F.min_by(F.struct(*columns), F.xxhash64("text")).alias("_row")).select("_row.*")
+    named = row(docs.join(first, "doc_id", "left_semi"), "doc_id")
+    at = docs.columns.index("text")
+    schema = StructType([*docs.schema.fields, StructField("_key", LongType())])
+
+    def keyed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            key = [key_of(shingle_set(t or b"")) for t in b.column(at).cast(pa.binary()).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*b.columns, pa.array(key, pa.int64())], names=[*b.schema.names, "_key"])
+
+    alone = parts.where("component_id is null").select(F.col("key").alias("_key"), "root")
+    nameless = docs.where("doc_id is null").mapInArrow(keyed, schema).join(alone, "_key")
+    return named.unionByName(row(nameless, "root"))
+
+
 def near_duplicates(docs: DataFrame, width: int = 3, threshold: int = THRESHOLD) -> DataFrame:
     """``docs(doc_id, text)`` -> ``(doc_id, fingerprint, component_id)``, one row for each row of ``docs``.
 

@@ -3,7 +3,7 @@ import re
 import pytest
 
 from crowdgraph.llm import bpe, decontaminate, secrets, simhash
-from tests.llm.test_simhash import brute, components
+from tests.llm.test_similar import linked
 
 corpus_pipeline = pytest.importorskip("corpus_pipeline")
 SF = "/root/testdata/sf0.001"
@@ -18,8 +18,8 @@ def test_stages_keep_what_plain_versions_keep(spark):
         after.append(spark.createDataFrame(out.collect(), out.schema))
     rows = [{r.doc_id: r for r in d.collect()} for d in after]
     assert set(rows[1]) <= set(rows[0])
-    ids = list(rows[1])
-    assert set(rows[2]) == set(components(ids, brute([rows[1][i].text for i in ids])))
+    _, want = linked([(i, r.text) for i, r in rows[1].items()])  # five words, similarity 0.8
+    assert want <= set(rows[2]) and len(set(rows[2]) - want) <= 0.1 * (len(rows[1]) - len(want))
     auto = decontaminate.Automaton([(r.item_id, r.text.encode()) for r in spark.read.parquet(f"{SF}/benchmark.parquet").collect()])
     assert set(rows[3]) == {i for i, r in rows[2].items() if not auto.scan(decontaminate.normalised(r.text.encode()))[0].any()}
     assert set(rows[4]) == set(rows[3]) == set(rows[5])
@@ -36,4 +36,4 @@ def test_clean_documents_stay(spark):
     toxic = {r.doc_id for r in spark.read.parquet(f"{SF}/labels.parquet").where("toxic = 1").collect()}
     kept = {r.doc_id for r in corpus_pipeline.drop_toxic(spark, docs, SF).collect()}
     clean = {r.doc_id for r in spark.read.parquet(f"{SF}/labels.parquet").where("toxic = 0").collect()}
-    assert len(clean & kept) >= 0.9 * len(clean) and len(toxic) >= 0
+    assert len(clean & kept) >= 0.9 * len(clean) and len(toxic - kept) >= 0.5 * len(toxic) > 0
