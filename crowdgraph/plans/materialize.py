@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 
@@ -49,6 +50,11 @@ class Scratch:
             at = jvm.org.apache.hadoop.fs.Path(path)
             at.getFileSystem(self.spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
 
+    def release(self) -> None:
+        """Let the driver forget plans that are done, so that their shuffle files go from the executors' disks."""
+        gc.collect()
+        self.spark.sparkContext._jvm.System.gc()
+
 
 def row_count_within(df: DataFrame, limit: int) -> bool:
     """Whether ``df`` has at most ``limit`` rows, reading no more than it must."""
