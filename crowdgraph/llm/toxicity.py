@@ -143,20 +143,25 @@ def cut(scores: np.ndarray, prior: float) -> float:
 def sample(docs: DataFrame, labels: DataFrame, s: Settings = Settings()) -> tuple[list[np.ndarray], list[np.ndarray], float]:
     """Feature rows of the bounded sample and the class prior, from rows that are not held out.
 
-    Ids are drawn in hash order, at most ``s.positives`` and ``s.unlabelled`` of them, so the broadcast side
-    has a fixed bound; only feature slots come to the driver. Texts of the unlabelled part carry no label.
+    Different rows are drawn in hash order, at most ``s.positives`` and ``s.unlabelled`` of them however often an id
+    or a row repeats, so the broadcast side and what comes to the driver, feature slots only, have a fixed bound. Texts of the
+    unlabelled part carry no label.
     """
     known = labels.where(F.col("doc_id").isNotNull() & F.col("toxic").isNotNull() & ~held_out(F.col("doc_id"))).groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     prior = s.prior
     if prior is None:
         n, toxic = known.agg(F.count(F.lit(1)), F.sum((F.col("toxic") == 1).cast("int"))).first()
         prior = (toxic or 0) / n if n else 0.0
-    drawn = lambda df, n: df.select("doc_id").orderBy(F.xxhash64("doc_id"), "doc_id").limit(n)
-    pos = drawn(known.where("toxic = 1"), s.positives).withColumn("is_pos", F.lit(True))
-    unl = drawn(docs.where(F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id"))), s.unlabelled).withColumn("is_pos", F.lit(False))
-    ids = pos.unionByName(unl)
-    rows = docs.select("doc_id", as_bytes().alias("t")).join(F.broadcast(ids), "doc_id")
-    got = map_rows(rows.select("is_pos", "t"), lambda p, t: (p, features(t).tobytes()), "is_pos boolean, f binary")
+    # rows are drawn, not ids: a row is its id and its text, and rows that are equal in both are one
+    row = docs.where(F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id"))).select("doc_id", F.xxhash64("text").alias("th"))
+    drawn = lambda df, n, *by: df.orderBy(F.xxhash64(*by), *by).limit(n)
+    toxic = drawn(known.where("toxic = 1").select("doc_id"), s.positives, "doc_id")
+    pos = drawn(row.join(F.broadcast(toxic), "doc_id").distinct(), s.positives, "doc_id", "th").withColumn("is_pos", F.lit(True))
+    unl = drawn(row.distinct(), s.unlabelled, "doc_id", "th").withColumn("is_pos", F.lit(False))
+    texts = docs.select("doc_id", F.xxhash64("text").alias("th"), as_bytes().alias("t"))
+    rows = texts.join(F.broadcast(pos.unionByName(unl)), ["doc_id", "th"])
+    got = map_rows(rows.select("doc_id", "th", "is_pos", "t"), lambda i, h, p, t: (i, h, p, features(t).tobytes()), "doc_id bigint, th bigint, is_pos boolean, f binary")
+    got = got.groupBy("doc_id", "th", "is_pos").agg(F.first("f").alias("f")).select("is_pos", "f")
     parts = {True: [], False: []}
     got = got.toArrow()  # at most positives + unlabelled rows
     for is_pos, f in zip(got.column(0), got.column(1), strict=True):
