@@ -23,6 +23,8 @@ WINDOW = 10
 TABLE = bytes(c + 32 if 65 <= c <= 90 else c if c > 127 or 48 <= c <= 57 or 97 <= c <= 122 else 32 for c in range(256))
 #: Bytes of benchmark text that one automaton holds; a larger benchmark is scanned in several passes.
 PER_AUTOMATON = 8_000_000
+#: Bytes of benchmark text beyond which the operator refuses: parts wait in the driver until their scan runs, so this bounds what it holds.
+MOST_BYTES = 64_000_000
 
 
 def normalised(text: bytes) -> list[bytes]:
@@ -62,9 +64,11 @@ class Automaton:
 
 
 def parts(benchmark: DataFrame, per_automaton: int = PER_AUTOMATON) -> Iterator[list[tuple[object, bytes]]]:
-    """Rows of the benchmark in parts whose text is about ``per_automaton`` bytes at most, one part at a time in the driver."""
+    """Rows of the benchmark in parts whose text is about ``per_automaton`` bytes at most, ``MOST_BYTES`` in all."""
     rows = benchmark.select("item_id", as_bytes().alias("t"))
     total = rows.agg(F.sum(F.length("t"))).first()[0] or 0
+    if total > MOST_BYTES:
+        raise ValueError(f"the benchmark has {total} bytes of text, over {MOST_BYTES}: scan it in several calls")
     n = -(-total // per_automaton) or 1
     for k in range(n):
         own = rows if n == 1 else rows.where(F.pmod(F.xxhash64("item_id", "t"), F.lit(n)) == k)
