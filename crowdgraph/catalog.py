@@ -31,9 +31,9 @@ def query(name: str, sql: str | None = None) -> Callable:
 
 # ---- SQL pieces -------------------------------------------------------------------------------------------
 RECS = {
-    "people": "SELECT c_custkey AS record_id, c_nationkey || '|' || c_mktsegment AS truth FROM customer WHERE c_custkey < 267",
-    "vendors": "SELECT s_suppkey AS record_id, s_nationkey::VARCHAR AS truth FROM supplier",
-    "vendors12": "SELECT s_suppkey AS record_id, s_nationkey::VARCHAR AS truth FROM supplier WHERE s_nationkey < 4",
+    "people": "SELECT c_custkey AS record_id, c_nationkey || '|' || c_mktsegment AS truth, c_nationkey AS block FROM customer",
+    "vendors": "SELECT s_suppkey AS record_id, s_nationkey::VARCHAR AS truth, 0 AS block FROM supplier",
+    "dozen": "SELECT range::BIGINT AS record_id, CASE WHEN range < 2 THEN 'a' WHEN range < 5 THEN 'b' WHEN range < 9 THEN 'c' ELSE 'd' END AS truth, 0 AS block FROM range(12)",
 }
 
 
@@ -48,7 +48,7 @@ def base_sql(fixture: str = "vendors", asked: int | None = ASKED, error: int = 5
     if spam:
         wrong = f"CASE WHEN {chance('worker_id', chr(39) + 'spam' + chr(39), chr(39) + 's42' + chr(39))} < {spam} THEN {chance('left_id', 'right_id', chr(39) + 'together' + chr(39), chr(39) + 's42' + chr(39))} < 5000 ELSE {wrong} END"
     return f"""WITH {'RECURSIVE ' if recursive else ''}records AS ({RECS[fixture]}),
-pairs AS (SELECT a.record_id AS left_id, b.record_id AS right_id, a.truth = b.truth AS same FROM records a JOIN records b ON a.record_id < b.record_id {top}),
+pairs AS (SELECT a.record_id AS left_id, b.record_id AS right_id, a.truth = b.truth AS same FROM records a JOIN records b ON a.block = b.block AND a.record_id < b.record_id {top}),
 votes AS (SELECT left_id, right_id, worker_id, same, (same <> ({wrong})) AS is_match FROM pairs, (SELECT range::BIGINT AS worker_id FROM range({workers})) w),
 edges AS (SELECT left_id, right_id, yes, total, yes / total AS ratio, (yes + 0.5) / (total + 1) AS p, ln((yes + 0.5) / (total - yes + 0.5)) AS log_odds
   FROM (SELECT left_id, right_id, sum(is_match::INT)::BIGINT AS yes, count(*)::BIGINT AS total FROM votes GROUP BY 1, 2) c),
@@ -82,7 +82,7 @@ def shown_edges(e: DataFrame) -> DataFrame:
 
 
 # ---- input, questions, crowd, graph -----------------------------------------------------------------------
-@query("records_people", "SELECT c_custkey AS record_id, c_name AS payload, c_nationkey || '|' || c_mktsegment AS truth FROM customer WHERE c_custkey < 267")
+@query("records_people", "SELECT c_custkey AS record_id, c_name AS payload, c_nationkey || '|' || c_mktsegment AS truth FROM customer")
 def _(spark, d):
     return records.people(spark, d)
 
@@ -197,26 +197,32 @@ def _(spark, d):
     return cluster.merge_table(edges, a).select("lo", "hi", "n_edges", *r6("s", "prob"))
 
 
-SCC_SQL = """, ranked AS (SELECT record_id, row_number() OVER (ORDER BY record_id) AS k FROM records),
-ks AS (SELECT a.k AS i, b.k AS j, log_odds FROM edges JOIN ranked a ON a.record_id = left_id JOIN ranked b ON b.record_id = right_id),
-st(step, lab) AS (
-  SELECT 0, list(record_id ORDER BY record_id) FROM records
+def scc_sql(edges: str = "edges") -> str:
+    """The greedy rule as recursion over the whole partition of each block; no edge leaves its block."""
+    return f""", ranked AS (SELECT record_id, block, row_number() OVER (PARTITION BY block ORDER BY record_id) AS k FROM records),
+ks AS (SELECT a.block, a.k AS i, b.k AS j, log_odds FROM {edges} JOIN ranked a ON a.record_id = left_id JOIN ranked b ON b.record_id = right_id),
+st(block, step, lab) AS (
+  SELECT block, 0, list(record_id ORDER BY record_id) FROM records GROUP BY block
   UNION ALL
-  SELECT st.step + 1, list_transform(st.lab, lambda x: CASE WHEN x = m.hi THEN m.lo ELSE x END) FROM st, LATERAL (
-    SELECT lo, hi FROM (SELECT least(st.lab[i], st.lab[j]) AS lo, greatest(st.lab[i], st.lab[j]) AS hi, round(sum(log_odds), 9) AS s FROM ks WHERE st.lab[i] <> st.lab[j] GROUP BY 1, 2) t
-    WHERE s > 0 ORDER BY s DESC, lo, hi LIMIT 1) m),
-last AS (SELECT lab FROM st ORDER BY step DESC LIMIT 1),
-scc AS (SELECT record_id, lab[k] AS cluster_id FROM ranked, last)
+  SELECT st.block, st.step + 1, list_transform(st.lab, lambda x: CASE WHEN x = m.hi THEN m.lo ELSE x END) FROM st JOIN (
+    SELECT block, arg_min(struct_pack(lo := lo, hi := hi), struct_pack(a := -s, b := lo, c := hi)) AS best FROM (
+      SELECT q.block, least(q.lab[i], q.lab[j]) AS lo, greatest(q.lab[i], q.lab[j]) AS hi, round(sum(log_odds), 9) AS s FROM st q JOIN ks ON ks.block = q.block WHERE q.lab[i] <> q.lab[j] GROUP BY 1, 2, 3) t
+    WHERE s > 0 GROUP BY block) n ON n.block = st.block, LATERAL (SELECT n.best.lo AS lo, n.best.hi AS hi) m),
+last AS (SELECT block, arg_max(lab, step) AS lab FROM st GROUP BY block),
+scc AS (SELECT record_id, lab[k] AS cluster_id FROM ranked JOIN last USING (block))
 """
 
 
+SCC_SQL = scc_sql()
+
+
 @query("scc_vendors", base_sql(recursive=True) + SCC_SQL + "SELECT record_id, cluster_id FROM scc")
 def _(spark, d):
     recs, _, edges, _ = parts(spark, d)
     return cluster.cluster_scc(edges, recs)
 
 
-@query("scc_people")
+@query("scc_people", base_sql("people", 10000, recursive=True) + SCC_SQL + "SELECT record_id, cluster_id FROM scc")
 def _(spark, d):
     recs, _, edges = workloads.asked_edges(spark, d, "people", 10000)
     return cluster.cluster_scc(edges, recs)
@@ -277,7 +283,7 @@ def _(spark, d):
     return a.exceptAll(recs.select("record_id", F.col("record_id").alias("cluster_id")))
 
 
-@query("affected_components")
+@query("affected_components", base_sql(recursive=True) + ", pos AS (SELECT left_id, right_id FROM edges WHERE p > 0.5), ends AS (SELECT unnest([left_id, right_id]) AS record_id FROM edges WHERE left_id < 3), comp AS (" + "SELECT * FROM (WITH RECURSIVE x AS (SELECT 1)" + REACH.format(src="pos") + ")) SELECT record_id, cluster_id AS component FROM comp WHERE cluster_id IN (SELECT cluster_id FROM comp JOIN ends USING (record_id)) AND record_id IN (SELECT unnest([left_id, right_id]) FROM pos)")
 def _(spark, d):
     _, _, edges, _ = parts(spark, d)
     return cluster.affected_components(edges, edges.where("left_id < 3"))
@@ -334,17 +340,17 @@ conn AS (SELECT s.cluster_id, CASE WHEN s.size = 1 THEN 1.0 ELSE coalesce((SELEC
 """
 
 
-@query("reliability_vendors12", base_sql("vendors12", None, recursive=True) + WORLDS + """SELECT (SELECT count(*) FROM sizes) AS n_clusters,
+@query("reliability_dozen", base_sql("dozen", None, recursive=True) + WORLDS + """SELECT (SELECT count(*) FROM sizes) AS n_clusters,
  (SELECT count(*) FROM conn WHERE value <= 0) + ((SELECT count(*) FROM sizes) * ((SELECT count(*) FROM sizes) - 1)) // 2 - (SELECT count(*) FROM sep WHERE separation > 0) AS n_zero,
  round((SELECT coalesce(sum(log10(value)), 0) FROM conn WHERE value > 0) + (SELECT coalesce(sum(log10(separation)), 0) FROM sep WHERE separation > 0), 6) AS finite_part""")
 def _(spark, d):
-    _, _, edges, a = parts(spark, d, "vendors12", None)
+    _, _, edges, a = parts(spark, d, "dozen", None)
     return R.reliability(edges, a).select("n_clusters", "n_zero", *r6("finite_part"))
 
 
-@query("connectivity_vendors12", base_sql("vendors12", None, recursive=True) + WORLDS + "SELECT cluster_id, round(value, 6) AS value FROM conn")
+@query("connectivity_dozen", base_sql("dozen", None, recursive=True) + WORLDS + "SELECT cluster_id, round(value, 6) AS value FROM conn")
 def _(spark, d):
-    _, _, edges, a = parts(spark, d, "vendors12", None)
+    _, _, edges, a = parts(spark, d, "dozen", None)
     return R.connectivity_exact(R.label_edges(edges, a), a).select("cluster_id", *r6("value"))
 
 
@@ -379,7 +385,7 @@ def _(spark, d):
     return selection.build_queue(records.toy_edges(spark), records.toy_assignment(spark)).select("rank", "left_id", "right_id", "kind", *r6("gain"))
 
 
-@query("queue_vendors")
+@query("queue_vendors", base_sql() + "SELECT row_number() OVER (ORDER BY weight DESC, lo, hi)::INT AS rank, lo AS left_id, hi AS right_id, 'unseen' AS kind, 'Infinity'::DOUBLE AS gain FROM (SELECT a.cluster_id AS lo, b.cluster_id AS hi, a.size + b.size AS weight FROM sizes a JOIN sizes b ON a.cluster_id < b.cluster_id WHERE NOT EXISTS (SELECT 1 FROM sep WHERE lo = a.cluster_id AND hi = b.cluster_id)) ORDER BY 1 LIMIT 100")
 def _(spark, d):
     _, _, edges, a = parts(spark, d)
     return selection.build_queue(edges, a, 100)
@@ -403,14 +409,14 @@ def _(spark, d):
 
 @query("method_comparison")
 def _(spark, d):
-    recs = records.vendors12(spark, d)
+    recs = records.dozen(spark, d)
     return loop.compare(recs, crowd_of(recs), ["reliability", "density", "path"], 30, 15, 15)
 
 
 @query("history_at_round", base_sql(asked=60) + "SELECT left_id, right_id FROM pairs")
 def _(spark, d):
     recs = records.vendors(spark, d)
-    return loop.resolve(recs, crowd_of(recs), 80, 20, first=60).at(0)["asked"].select("left_id", "right_id")
+    return loop.resolve(recs, crowd_of(recs), 80, 20, first=60, seeding="listed").at(0)["asked"].select("left_id", "right_id")
 
 
 @query("display_nodes", base_sql() + "SELECT r.record_id, cluster_id, min(r.record_id) OVER (PARTITION BY truth) AS colour FROM records r JOIN assignment a ON a.record_id = r.record_id")
@@ -446,7 +452,7 @@ LOG = "VALUES ('a', 0, 100L, 0.5D, true), ('a', 1, 200L, 0.92D, false), ('b', 0,
 
 
 def toy_log(spark: SparkSession) -> DataFrame:
-    return spark.sql(f"SELECT *, questions * 10 AS votes FROM {LOG} AS t(run_id, round, questions, f1, changed)")
+    return spark.sql(f"SELECT *, changed AS rebuilt, questions * 10 AS votes FROM {LOG} AS t(run_id, round, questions, f1, changed)")
 
 
 LOG_SQL = "WITH log AS (SELECT * FROM (VALUES ('a', 0, 100::BIGINT, 0.5, true), ('a', 1, 200, 0.92, false), ('b', 0, 100, 0.4, true), ('b', 1, 200, 0.7, true), ('b', 2, 400, 0.95, false)) t(run_id, round, questions, f1, changed)) "
@@ -542,7 +548,15 @@ def _(spark, d):
     return B.node_uncertainty(parts(spark, d)[2]).select("record_id", *r6("score"))
 
 
-for _name in ("density", "uncertain", "edge_set"):
+@query("baseline_uncertain", base_sql() + """, free AS (SELECT lo, hi, min(struct_pack(l := least(a.record_id, b.record_id), r := greatest(a.record_id, b.record_id))) AS p FROM sep JOIN assignment a ON a.cluster_id = lo JOIN assignment b ON b.cluster_id = hi
+  WHERE NOT EXISTS (SELECT 1 FROM edges e WHERE e.left_id = least(a.record_id, b.record_id) AND e.right_id = greatest(a.record_id, b.record_id)) GROUP BY 1, 2),
+odds AS (SELECT least(lc, rc) AS lo, greatest(lc, rc) AS hi, round(abs(1 / (1 + exp(-sum(log_odds))) - 0.5), 9) AS score FROM sides WHERE lc <> rc GROUP BY 1, 2)
+SELECT row_number() OVER (ORDER BY score, p.l, p.r)::INT AS rank, p.l AS left_id, p.r AS right_id, round(score, 6) AS score FROM free JOIN odds USING (lo, hi) ORDER BY 1 LIMIT 40""")
+def _(spark, d):
+    return B.select_uncertain(*parts(spark, d)[2:], 40).select("rank", "left_id", "right_id", *r6("score"))
+
+
+for _name in ("density", "edge_set"):
     query(f"baseline_{_name}")(lambda spark, d, _f=_name: getattr(B, f"select_{_f}")(*parts(spark, d)[2:], 40))
 for _name in ("path", "node"):
     query(f"baseline_{_name}_pairs")(lambda spark, d, _f=_name: (lambda p: getattr(B, f"select_{_f}")(p[2], p[0], 40))(parts(spark, d)))
@@ -563,14 +577,26 @@ def _(spark, d):
 
 
 # ---- workloads --------------------------------------------------------------------------------------------
+def scores_sql(tag: str, fixture: str = "vendors", asked: int | None = 2000, found: str | None = None, **how: int) -> str:
+    """One row of scores; ``found``: SQL pieces that end in a table scc(record_id, cluster_id)."""
+    return f"SELECT * FROM ({base_sql(fixture, asked, recursive=True, **how)}{found or SCC_SQL}{SCORES.format(a='scc', tag=tag)})"
+
+
+def all_of(parts_sql: list[str]) -> str:
+    return " UNION ALL ".join(parts_sql)
+
+
+MAJORITY_SQL = ", pos AS (SELECT left_id, right_id FROM edges WHERE 2 * yes > total), scc AS (SELECT * FROM (WITH RECURSIVE x AS (SELECT 1)" + REACH.format(src="pos") + "))"
+UNIVERSAL_SQL = ", known AS (SELECT left_id, right_id, (2 * yes - total) * ln(0.9433 / 0.0567) AS log_odds FROM edges)" + scc_sql("known")
+query("w03_progress_random", all_of([scores_sql(f"{k} AS asked,", "people", k) for k in (5000, 10000, 15000)]))(workloads.progress)
+query("w07_noise", all_of([scores_sql(f"{e}::DOUBLE AS error,", error=n) for e, n in ((0.0, 0), (0.0567, 567), (0.10, 1000), (0.25, 2500))]))(workloads.noise)
+query("w08_workers", all_of([scores_sql(f"{w} AS workers,", error=2500, workers=w) for w in (1, 3, 5, 10)]))(workloads.redundancy)
+query("w10_collusion", all_of([scores_sql(f"'{m}' AS method,", asked=None, found=f, spam=3000) for m, f in (("majority", MAJORITY_SQL), ("universal", UNIVERSAL_SQL), ("scc", None))]))(workloads.collusion)
 query("w01_cost_table")(workloads.cost_table)
 query("w01_cost_reduction")(workloads.cost_table_reduction)
-query("w03_progress_random")(workloads.progress)
+query("w03_progress_selected")(workloads.progress_selected)
 query("w06_clusterers")(workloads.clusterers)
-query("w07_noise")(workloads.noise)
-query("w08_workers")(workloads.redundancy)
 query("w09_quality")(workloads.quality_at_budgets)
-query("w10_collusion")(workloads.collusion)
 query("w11_ablation")(workloads.ablation)
 query("w12_text")(workloads.text_data)
 query("w14_scale")(workloads.scale_out)
@@ -582,13 +608,13 @@ def _(spark, d):
     return metrics.question_cost(edges).crossJoin(metrics.vote_error(votes, recs).select("error")).select("questions", F.col("votes"), *r6("error"))
 
 
-@query("w02_full_crowd_scores")
+@query("w02_full_crowd_scores", scores_sql("", "people", None))
 def _(spark, d):
     recs, _, edges = workloads.asked_edges(spark, d, "people", None)
     return workloads.scored(cluster.cluster_scc(edges, recs), recs)
 
 
-@query("w04_sizes")
+@query("w04_sizes", base_sql("people", 15000, recursive=True) + SCC_SQL + "SELECT size, count(*) AS clusters FROM (SELECT cluster_id, count(*) AS size FROM scc GROUP BY 1) GROUP BY 1")
 def _(spark, d):
     recs, _, edges = workloads.asked_edges(spark, d, "people", 15000)
     return metrics.size_histogram(cluster.cluster_scc(edges, recs))
@@ -605,7 +631,7 @@ def _(spark, d):
 
 @query("w13_replay")
 def _(spark, d):
-    recs = records.vendors12(spark, d)
+    recs = records.dozen(spark, d)
     run = loop.resolve(recs, crowd_of(recs), 30, 15, first=15)
     return run.at(0)["assignment"].withColumn("round", F.lit(0)).unionByName(run.at(1)["assignment"].withColumn("round", F.lit(1)))
 

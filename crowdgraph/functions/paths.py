@@ -24,11 +24,22 @@ def strongest(w: np.ndarray) -> np.ndarray:
     return best
 
 
-def weakest_link_product(x: np.ndarray, y: np.ndarray) -> np.ndarray:
-    """max over k of min(x[i, k], y[k, j])."""
-    out = np.zeros((len(x), y.shape[1]))
-    for k in range(x.shape[1]):
-        np.maximum(out, np.minimum(x[:, k : k + 1], y[k]), out=out)
+def one_against(yes: np.ndarray, no: np.ndarray) -> np.ndarray:
+    """Strength of the strongest path with exactly one link of ``no``, the others being paths of ``yes``.
+
+    At each level that occurs, what ``yes`` joins at it is one component, and a link of ``no`` at it opens all pairs of
+    its two components; the highest such level is the strength.
+    """
+    out = np.zeros(no.shape)
+    levels = np.unique(np.concatenate([no[no > 0], yes[(yes > 0) & (yes < 1)]]))
+    for t in levels:
+        group = (yes >= t).argmax(1)
+        a, b = np.nonzero(no >= t)
+        if len(a):
+            names, at = np.unique(group, return_inverse=True)
+            open_ = np.zeros((len(names), len(names)), bool)
+            open_[at[a], at[b]] = True
+            out[open_[np.ix_(at, at)]] = t
     return out
 
 
@@ -36,5 +47,4 @@ def strengths(p: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     """(support, opposition) of all pairs from answered probabilities (nan: not asked): agreeing paths, and paths with exactly one disagreement."""
     known = np.nan_to_num(p, nan=0.5)
     yes = strongest(np.where(known > 0.5, known, 0.0))
-    no = np.where(known < 0.5, 1 - known, 0.0)
-    return yes, weakest_link_product(weakest_link_product(yes, no), yes)
+    return yes, one_against(yes, np.where(known < 0.5, 1 - known, 0.0))

@@ -1,7 +1,8 @@
 """A whole question loop on one small record set, as a kernel: many runs go in parallel, one per group.
 
-The same steps as ``plans.loop.resolve``, on arrays. It serves experiments that repeat the loop over methods,
-errors and seeds, where a cluster runs the grid and not the single loop.
+The same steps as ``plans.loop.resolve``, on arrays, with the same limits of exact worlds and samples and the same
+order of equal gains under the size rule; a test holds both against each other round by round. It serves experiments that
+repeat the loop over methods, errors and seeds, where a cluster runs the grid and not the single loop.
 """
 
 from __future__ import annotations
@@ -13,6 +14,7 @@ import numpy as np
 
 from crowdgraph.functions import paths, worlds
 from crowdgraph.operators.cluster import greedy_merges
+from crowdgraph.operators.selection import EXACT, SAMPLES, SEED
 
 
 def clusters_of(n: int, p: np.ndarray) -> np.ndarray:
@@ -30,9 +32,13 @@ def clusters_of(n: int, p: np.ndarray) -> np.ndarray:
     return lab
 
 
-def pair_f1(lab: np.ndarray, truth: np.ndarray) -> float:
-    two = lambda x: float((np.unique(x, return_counts=True, axis=0)[1] * (np.unique(x, return_counts=True, axis=0)[1] - 1) / 2).sum())
-    tp, pred, true = two(np.stack([lab, truth], 1)), two(lab[:, None]), two(truth[:, None])
+def pair_counts(lab: np.ndarray, truth: np.ndarray) -> tuple[int, int, int]:
+    """(pairs rightly together, pairs together, true pairs)."""
+    two = lambda x: int(((n := np.unique(x, return_counts=True, axis=0)[1]) * (n - 1) // 2).sum())
+    return two(np.stack([lab, truth], 1)), two(lab[:, None]), two(truth[:, None])
+
+
+def f1_of(tp: float, pred: float, true: float) -> float:
     return 2 * tp / (pred + true) if pred + true else 1.0
 
 
@@ -69,14 +75,14 @@ class State:
         return int(lo[k]), int(hi[k])
 
 
-def _ranked_clusters(s: State, score: np.ndarray, batch: int, weight: np.ndarray | None = None) -> list[tuple[float, float, int, int]]:
-    """Best pairs of clusters with a free pair: (score, second key, left, right), lowest first."""
-    _, m, size, e, _, _ = s.table()
+def _ranked_clusters(s: State, score: np.ndarray, batch: int, weight: np.ndarray | None = None, by_id: bool = False) -> list[tuple[float, float, int, int, int, int]]:
+    """Best pairs of clusters with a free pair: (score, second key, cluster, cluster, left, right), lowest first; equal ones by id or by hash."""
+    ids, m, size, e, _, _ = s.table()
     i, j = np.nonzero(np.triu(np.outer(size, size) - e > 0, 1))
     second = weight[i, j] if weight is not None else np.zeros(len(i))
-    ids = np.unique(s.lab)
-    order = np.lexsort((s.order[np.minimum(ids[i], ids[j]), np.maximum(ids[i], ids[j])], second, score[i, j]))[:batch]
-    return [(float(score[i[k], j[k]]), float(second[k]), *pair) for k in order if (pair := s.first_free(m, int(i[k]), int(j[k])))]
+    last = (ids[j], ids[i]) if by_id else (s.order[np.minimum(ids[i], ids[j]), np.maximum(ids[i], ids[j])],)
+    order = np.lexsort((*last, second, score[i, j]))[:batch]
+    return [(float(score[i[k], j[k]]), float(second[k]), int(ids[i[k]]), int(ids[j[k]]), *pair) for k in order if (pair := s.first_free(m, int(i[k]), int(j[k])))]
 
 
 def by_random(s: State, batch: int, **_: object) -> list[tuple[int, int]]:
@@ -85,18 +91,18 @@ def by_random(s: State, batch: int, **_: object) -> list[tuple[int, int]]:
     return list(zip(a[k].tolist(), b[k].tolist(), strict=True))
 
 
-def by_reliability(s: State, batch: int, zero: str = "literal", tie: str = "size", spread: bool = True, samples: int = 100, round_: int = 0, **_: object) -> list[tuple[int, int]]:
+def by_reliability(s: State, batch: int, zero: str = "literal", tie: str = "size", spread: bool = True, samples: int = SAMPLES, exact: int = EXACT, **_: object) -> list[tuple[int, int]]:
     ids, m, size, e, _, lnp = s.table()
     separation = -np.expm1(lnp)
     with np.errstate(divide="ignore"):
         gain = np.where(e > 0, -np.log10(separation), {"literal": np.inf, "floor": 6.0, "skip": -1.0}[zero])
     weight = -(size[:, None] + size) * (e == 0) if tie == "size" else None
-    got = [x for x in _ranked_clusters(s, -gain, batch, weight) if x[0] < 1]
+    got = [x for x in _ranked_clusters(s, -np.round(gain, 9), batch, weight, tie == "size") if x[0] < 1]
     if not spread:
         more = []
-        for g, w, u, v in got:
-            a, b = np.nonzero(s.lab == s.lab[u])[0], np.nonzero(s.lab == s.lab[v])[0]
-            more += [(g, w, min(x, y), max(x, y)) for x in a.tolist() for y in b.tolist() if np.isnan(s.p[x, y])][: batch - len(more)]
+        for g, w, lo, hi, _, _ in got:
+            a, b = np.nonzero(s.lab == lo)[0], np.nonzero(s.lab == hi)[0]
+            more += sorted((g, w, lo, hi, min(x, y), max(x, y)) for x in a.tolist() for y in b.tolist() if np.isnan(s.p[x, y]))[: batch - len(more)]
             if len(more) >= batch:
                 break
         got = more
@@ -106,23 +112,23 @@ def by_reliability(s: State, batch: int, zero: str = "literal", tie: str = "size
             sub = s.p[np.ix_(own, own)]
             a, b = np.nonzero(np.triu(~np.isnan(sub), 1))
             u, v = np.nonzero(np.triu(np.isnan(sub), 1))
-            if len(u):
-                now, then = worlds.pair_gains(len(own), a, b, sub[a, b], None if len(a) <= 8 else samples, [round_, int(ids[c])])
-                g = np.log10(then[u, v] / now) if now > 0 else np.full(len(u), np.inf)
-                best = np.lexsort((own[v], own[u], -g))[: 1 if spread else batch]
-                got += [(-float(g[k]), 0.0, int(own[u[k]]), int(own[v[k]])) for k in best]
-    return [(u, v) for _, _, u, v in sorted(got)[:batch]]
+            if len(u) and len(own) > 2:
+                now, then = worlds.pair_gains(len(own), a, b, sub[a, b], None if len(a) <= exact else samples, [SEED, int(ids[c])])
+                g = np.round(np.log10(then[u, v] / now), 9) if now > 0 else np.full(len(u), np.inf)
+                best = np.lexsort((own[v], own[u], -g))[:batch]
+                got += [(-float(g[k]), 0.0, int(ids[c]), int(ids[c]), int(own[u[k]]), int(own[v[k]])) for k in best]
+    return [x[4:] for x in sorted(got)[:batch]]
 
 
 def by_density(s: State, batch: int, **_: object) -> list[tuple[int, int]]:
     _, _, size, e, odds, _ = s.table()
-    return [(u, v) for _, _, u, v in _ranked_clusters(s, np.round(np.abs(1 / (1 + np.exp(-odds)) - 0.5), 9), batch, e / np.outer(size, size))]
+    return [x[4:] for x in _ranked_clusters(s, np.round(np.abs(1 / (1 + np.exp(-odds)) - 0.5), 9), batch, e / np.outer(size, size))]
 
 
 def by_edge_set(s: State, batch: int, **_: object) -> list[tuple[int, int]]:
     _, m, _, _, _, _ = s.table()
     sign = np.sign(np.nan_to_num(s.p, nan=0.5) - 0.5)
-    return [(u, v) for _, _, u, v in _ranked_clusters(s, np.abs(m.T @ sign @ m), batch)]
+    return [x[4:] for x in _ranked_clusters(s, np.abs(m.T @ sign @ m), batch)]
 
 
 def by_path(s: State, batch: int, **_: object) -> list[tuple[int, int]]:
@@ -143,21 +149,29 @@ def by_path(s: State, batch: int, **_: object) -> list[tuple[int, int]]:
 SELECT: dict[str, Callable[..., list[tuple[int, int]]]] = {"reliability": by_reliability, "random": by_random, "density": by_density, "path": by_path, "edge_set": by_edge_set}
 
 
-def simulate(truth: np.ndarray, yes: np.ndarray, workers: int, select: str, batch: int, seed_pairs: int, budget: int, target: float | None = None, seed: str = "pick", **options: object) -> list[tuple[int, int, float, int, bool]]:
-    """Rounds ``(round, questions, f1, clusters, changed)``. yes: matrix of yes votes of every pair, out of ``workers``."""
+def simulate(truth: np.ndarray, yes: np.ndarray, workers: int, select: str, batch: int, seed_pairs: int, budget: int, target: float | None = None, seed: str = "pick", policy: str = "rebuild", **options: object) -> list[tuple]:
+    """Rounds ``(round, questions, tp, n_pred, n_true, clusters, changed, rebuilt)``. yes: matrix of yes votes of every pair, out of ``workers``.
+
+    policy "reuse": while the partition stands the queue of two batches is only advanced.
+    """
     s, log = State(len(truth), seed), []
     todo = by_random(s, seed_pairs)
-    asked, k = 0, 0
+    asked, k, queue, rebuilt = 0, 0, [], True
     while todo:
         for u, v in todo:
             s.p[u, v] = s.p[v, u] = (yes[u, v] + 0.5) / (workers + 1)
         asked += len(todo)
         lab = clusters_of(s.n, s.p)
         changed, s.lab = not np.array_equal(lab, s.lab), lab
-        f1 = pair_f1(lab, truth)
-        log.append((k, asked, f1, len(np.unique(lab)), changed))
-        if asked >= budget or (target is not None and f1 >= target):
+        counts = pair_counts(lab, truth)
+        log.append((k, asked, *counts, len(np.unique(lab)), changed, rebuilt))
+        if asked >= budget or (target is not None and f1_of(*counts) >= target):
             break
         k += 1
-        todo = SELECT[select](s, min(batch, budget - asked), round_=k, **options) or by_random(s, min(batch, budget - asked))
+        b = min(batch, budget - asked)
+        queue = [x for x in queue if np.isnan(s.p[x])]
+        rebuilt = changed or policy != "reuse" or len(queue) < b
+        if rebuilt:
+            queue = SELECT[select](s, b if policy != "reuse" else max(b, 2 * batch), **options)
+        todo = queue[:b] or by_random(s, b)
     return log

@@ -16,7 +16,7 @@ from crowdgraph.operators import reliability as R
 from crowdgraph.operators.cluster import merge_table, sides
 from crowdgraph.operators.components import connected_components
 from crowdgraph.operators.graph import count_votes, with_probability
-from crowdgraph.operators.questions import all_pairs, pick_key, unasked_pairs
+from crowdgraph.operators.questions import all_pairs, pick_key, ranked, unasked_pairs
 from crowdgraph.operators.selection import representatives, unseen_pairs
 
 
@@ -77,8 +77,11 @@ def node_uncertainty(edges: DataFrame) -> DataFrame:
 def select_node(edges: DataFrame, records: DataFrame, k: int) -> DataFrame:
     """The least unasked partner of each of the most uncertain records."""
     top = node_uncertainty(edges).withColumn("score", F.round("score", 9)).orderBy(F.desc("score"), "record_id").limit(k)
-    ids = records.select(F.col("record_id").alias("other"))
-    pairs = top.join(ids, F.col("record_id") != F.col("other")).select("record_id", "score", F.least("record_id", "other").alias("left_id"), F.greatest("record_id", "other").alias("right_id"))
+    ends = edges.select(F.explode(F.array("left_id", "right_id")).alias("record_id")).groupBy("record_id").agg(F.count(F.lit(1)).alias("asked"))
+    # the least free partner is among the first asked + 2 records by id
+    tries = top.join(ends, "record_id").select("record_id", "score", F.explode(F.sequence(F.lit(0).cast("bigint"), F.col("asked") + 1)).alias("at"))
+    ids = ranked(records.select(F.col("record_id").alias("other")), ["other"], "at")
+    pairs = tries.join(ids, "at").where("record_id <> other").select("record_id", "score", F.least("record_id", "other").alias("left_id"), F.greatest("record_id", "other").alias("right_id"))
     free = pairs.join(edges.select("left_id", "right_id"), ["left_id", "right_id"], "left_anti")
     one = free.groupBy("record_id", "score").agg(F.min(F.struct("left_id", "right_id")).alias("r")).select("score", "r.left_id", "r.right_id").groupBy("left_id", "right_id").agg(F.max("score").alias("score"))
     return _top(one, k, F.desc("score"))

@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from crowdgraph.sources.records import NORMAL
+from crowdgraph.sources.records import NORMAL, plane_side
 
 #: Records on either side of one cell of a large block.
 CELL = 1000
@@ -69,12 +69,7 @@ def vector_cosine(records: DataFrame, pairs: DataFrame) -> DataFrame:
 
 def plane_pairs(records: DataFrame, dim: int, tables: int = 4, bits: int = 8) -> DataFrame:
     """Candidates on one side of all ``bits`` random planes of a table; planes are signs from a hash."""
-    def side(t: int, b: int) -> Column:
-        sign = F.array(*[F.lit(1.0 if hash((t, b, i, 7)) & 1 else -1.0) for i in range(dim)])
-        dot = F.aggregate(F.zip_with(F.col("payload"), sign, lambda u, v: u.cast("double") * v), F.lit(0.0), lambda s, x: s + x)
-        return F.when(dot >= 0, F.lit("1")).otherwise(F.lit("0"))
-
-    code = lambda t: F.struct(F.lit(t).alias("t"), F.concat(*[side(t, b) for b in range(bits)]).alias("c"))
+    code = lambda t: F.struct(F.lit(t).alias("t"), F.concat(*[plane_side(F.col("payload"), t, b, dim) for b in range(bits)]).alias("c"))
     keyed = records.select("record_id", F.explode(F.array(*[code(t) for t in range(tables)])).alias("x"))
     return block_pairs(keyed, F.struct("x.t", "x.c"))
 

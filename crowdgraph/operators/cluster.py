@@ -91,16 +91,8 @@ def _with_rest(found: DataFrame, records: DataFrame) -> DataFrame:
     return records.select("record_id").distinct().join(found, "record_id", "left").select("record_id", F.coalesce("cluster_id", "record_id").alias("cluster_id"))
 
 
-def cluster_scc(edges: DataFrame, records: DataFrame, max_edges: int = MOST_EDGES) -> DataFrame:
-    """Default clusterer: merge the most probable pair of clusters while its probability is over one half.
-
-    Exact per component of likely edges. A component with more than ``max_edges`` edges inside is merged by
-    rounds of mutually best pairs instead (see ``cluster_scc_rounds``), so that no task holds it whole.
-    """
-    routed = route_edges(edges)
-    scratch = Scratch(edges.sparkSession, "scc")
-    routed = scratch.save(routed)
-    big = routed.groupBy("component").count().where(F.col("count") > max_edges).select("component")
+def _merged(routed: DataFrame) -> DataFrame:
+    """``(record_id, cluster_id)`` by exact merging inside each component of ``routed``."""
 
     def run(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values(["left_id", "right_id"])
@@ -115,12 +107,47 @@ def cluster_scc(edges: DataFrame, records: DataFrame, max_edges: int = MOST_EDGE
             out.append((r, x))
         return pd.DataFrame(out, columns=["record_id", "cluster_id"])
 
-    found = routed.join(big, "component", "left_anti").groupBy("component").applyInPandas(run, "record_id bigint, cluster_id bigint")
-    if big.limit(1).count():
-        part = routed.join(big, "component", "left_semi")
-        members = part.select(F.explode(F.array("left_id", "right_id")).alias("record_id")).distinct()
-        found = found.unionByName(cluster_scc_rounds(part.withColumn("p", 1 / (1 + F.exp(-F.col("log_odds")))), members))
-    return _with_rest(found, records)
+    return routed.groupBy("component").applyInPandas(run, "record_id bigint, cluster_id bigint")
+
+
+def cluster_scc(edges: DataFrame, records: DataFrame, max_edges: int = MOST_EDGES) -> DataFrame:
+    """Default clusterer: merge the most probable pair of clusters while its probability is over one half.
+
+    Exact, one task for each component of likely edges. A component with more than ``max_edges`` edges inside is
+    refused by name: ``cluster_scc_rounds`` (method "scc_rounds") is the approximation for such graphs, to be
+    asked for by the caller, never taken in silence.
+    """
+    routed = Scratch(edges.sparkSession, "scc").save(route_edges(edges))
+    big = routed.groupBy("component").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > max_edges).orderBy(F.desc("n")).first()
+    if big:
+        raise ValueError(f"component {big.component} has {big.n} edges, over {max_edges}: raise max_edges or ask for method 'scc_rounds'")
+    return _with_rest(_merged(routed), records)
+
+
+def update_scc(edges: DataFrame, assignment: DataFrame, components: DataFrame, new_edges: DataFrame, max_edges: int = MOST_EDGES) -> tuple[DataFrame, DataFrame]:
+    """(assignment, components) after ``new_edges`` joined ``edges``: only the components they touch are merged again.
+
+    ``components(record_id, component)`` are those of the likely edges before. Answered pairs are not asked
+    again, so likely edges never go: old components grow together along the new ones, and what no new edge
+    touches keeps its clusters. The same partition as ``cluster_scc`` over all edges.
+    """
+    scratch = Scratch(edges.sparkSession, "update")
+    a = components.select(F.col("record_id").alias("left_id"), F.col("component").alias("lc"))
+    b = components.select(F.col("record_id").alias("right_id"), F.col("component").alias("rc"))
+    ends = new_edges.select("left_id", "right_id", "p").join(a, "left_id").join(b, "right_id").select("lc", "rc", "p")
+    grown = connected_components(ends.where("p > 0.5").select(F.col("lc").alias("left_id"), F.col("rc").alias("right_id")))
+    grown = grown.select(F.col("record_id").alias("component"), F.col("cluster_id").alias("into"))
+    now = components.join(grown, "component", "left").select("record_id", F.coalesce("into", "component").alias("component"))
+    hit = ends.select(F.explode(F.array("lc", "rc")).alias("component")).distinct().join(grown, "component", "left").select(F.coalesce("into", "component").alias("component")).distinct()
+    touched = now.join(hit, "component", "left_semi")
+    x = touched.select(F.col("record_id").alias("left_id"), "component")
+    y = touched.select(F.col("record_id").alias("right_id"), F.col("component").alias("other"))
+    routed = scratch.save(edges.join(x, "left_id").join(y, "right_id").where("component = other").select("component", "left_id", "right_id", "log_odds"))
+    big = routed.groupBy("component").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > max_edges).first()
+    if big:
+        raise ValueError(f"component {big.component} has {big.n} edges, over {max_edges}: raise max_edges or ask for method 'scc_rounds'")
+    again = _with_rest(_merged(routed), touched)
+    return assignment.join(touched, "record_id", "left_anti").select("record_id", "cluster_id").unionByName(again), now
 
 
 def cluster_scc_rounds(edges: DataFrame, records: DataFrame, max_rounds: int = 100) -> DataFrame:
@@ -134,7 +161,7 @@ def cluster_scc_rounds(edges: DataFrame, records: DataFrame, max_rounds: int = 1
         back = best.select(F.col("a").alias("b"), F.col("b").alias("a"))
         merged = scratch.save(best.join(back, ["a", "b"]).where("a < b").select(F.col("b").alias("gone"), F.col("a").alias("into")))
         if not merged.limit(1).count():
-            break
+            return now
         move = lambda df, col: df.join(merged.withColumnRenamed("gone", col), col, "left").withColumn(col, F.coalesce("into", col)).drop("into")
         was, old = now, pairs
         now = scratch.save(move(now, "cluster_id").select("record_id", "cluster_id"))
@@ -142,7 +169,7 @@ def cluster_scc_rounds(edges: DataFrame, records: DataFrame, max_rounds: int = 1
         pairs = scratch.save(moved.groupBy(F.least("lo", "hi").alias("lo"), F.greatest("lo", "hi").alias("hi")).agg(F.sum("s").alias("s")))
         scratch.drop(was)
         scratch.drop(old)
-    return now
+    raise RuntimeError(f"merging did not end in {max_rounds} rounds")
 
 
 def _by_parent(edges: DataFrame, records: DataFrame, *order: F.Column) -> DataFrame:

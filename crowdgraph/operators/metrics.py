@@ -82,8 +82,8 @@ def size_histogram(assignment: DataFrame) -> DataFrame:
 
 
 def run_profile(log: DataFrame) -> DataFrame:
-    """Per run: rounds, rounds that changed the partition, rebuilds of the queue that the others saved."""
-    return log.groupBy("run_id").agg(F.count(F.lit(1)).alias("rounds"), F.count_if(F.col("changed")).alias("changed_rounds"), F.count_if(~F.col("changed")).alias("rebuilds_avoided"), F.max("questions").alias("questions"), F.max("votes").alias("votes"))
+    """Per run: rounds, rounds that changed the partition, rounds whose queue was not built anew (``rebuilt``), questions, votes."""
+    return log.groupBy("run_id").agg(F.count(F.lit(1)).alias("rounds"), F.count_if(F.col("changed")).alias("changed_rounds"), F.count_if(~F.col("rebuilt")).alias("rebuilds_avoided"), F.max("questions").alias("questions"), F.max("votes").alias("votes"))
 
 
 def coverage(n_records: int, edges: DataFrame) -> DataFrame:

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from crowdgraph.plans.materialize import Scratch
+
 #: Pairs that may be listed one by one; larger sets go through blocking.
 MOST_PAIRS = 50_000_000
 
@@ -40,31 +42,36 @@ def seed_pairs(records: DataFrame, k: int, seed: int = 42) -> DataFrame:
     k = min(k, total)
     if 2 * k >= total:
         return first_by_hash(all_pairs(records), k, str(seed))
-    ranked = records.select("record_id")
-    order = ranked.withColumn("i", F.row_number().over(Window.orderBy("record_id")) - 1) if n <= 1_000_000 else _ranked(ranked)
+    order = ranked(records.select("record_id"), ["record_id"], "at")
     draws = int(1.5 * k) + 50
     while True:
         d = spark.range(draws).select("id", F.pmod(F.xxhash64(F.lit(seed), "id"), F.lit(total)).alias("x")).groupBy("x").agg(F.min("id").alias("id"))
         if d.count() >= k:
             break
         draws *= 2
-    d = d.orderBy("id").limit(k)
-    hi = F.floor((1 + F.sqrt(1 + 8 * F.col("x").cast("double"))) / 2).cast("bigint")
-    d = d.withColumn("hi", hi)
-    d = d.withColumn("hi", F.when(F.col("hi") * (F.col("hi") - 1) / 2 > F.col("x"), F.col("hi") - 1).when((F.col("hi") + 1) * F.col("hi") / 2 <= F.col("x"), F.col("hi") + 1).otherwise(F.col("hi")))
-    d = d.withColumn("lo", (F.col("x") - F.col("hi") * (F.col("hi") - 1) / 2).cast("bigint"))
-    a = order.select(F.col("record_id").alias("left_id"), F.col("i").alias("lo"))
-    b = order.select(F.col("record_id").alias("right_id"), F.col("i").alias("hi"))
-    return d.join(a, "lo").join(b, "hi").select("left_id", "right_id")
-
-
-def _ranked(records: DataFrame) -> DataFrame:
-    """Ranks of a large set: ranges of ids are counted first, then each is numbered on its own."""
-    parts = records.repartitionByRange("record_id").withColumn("part", F.spark_partition_id())
-    counts = parts.groupBy("part").count()
-    offset = counts.withColumn("from", F.coalesce(F.sum("count").over(Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
-    own = parts.withColumn("k", F.row_number().over(Window.partitionBy("part").orderBy("record_id")) - 1)
-    return own.join(F.broadcast(offset), "part").select("record_id", (F.col("from") + F.col("k")).alias("i"))
+    d = decode(d.orderBy("id").limit(k))
+    a = order.select(F.col("record_id").alias("left_id"), F.col("at").alias("i"))
+    b = order.select(F.col("record_id").alias("right_id"), F.col("at").alias("j"))
+    return d.join(a, "i").join(b, "j").select("left_id", "right_id")
+
+
+def decode(numbered: DataFrame) -> DataFrame:
+    """Pair number ``x`` -> places ``i < j`` with x = j (j - 1) / 2 + i."""
+    j = F.floor((1 + F.sqrt(1 + 8 * F.col("x").cast("double"))) / 2).cast("bigint")
+    below = lambda c: F.expr(f"({c} * ({c} - 1)) div 2")
+    d = numbered.withColumn("j", j)
+    d = d.withColumn("j", F.when(below("j") > F.col("x"), F.col("j") - 1).when(F.expr("((j + 1) * j) div 2") <= F.col("x"), F.col("j") + 1).otherwise(F.col("j")))
+    return d.withColumn("i", (F.col("x") - below("j")).cast("bigint"))
+
+
+def ranked(rows: DataFrame, by: list[str], name: str) -> DataFrame:
+    """``rows`` numbered from 0 in the order ``by``: ranges of them are counted first, then each is numbered on its own."""
+    scratch = Scratch(rows.sparkSession, "ranked")
+    parts = scratch.save(rows.repartitionByRange(*by).withColumn("_part", F.spark_partition_id()))
+    counts = parts.groupBy("_part").agg(F.count(F.lit(1)).alias("_n"))  # one row a partition
+    offset = counts.withColumn("_from", F.coalesce(F.sum("_n").over(Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)))
+    own = parts.withColumn("_k", F.row_number().over(Window.partitionBy("_part").orderBy(*by)) - 1)
+    return own.join(F.broadcast(offset), "_part").select(*rows.columns, (F.col("_from") + F.col("_k")).alias(name))
 
 
 def publish(pairs: DataFrame, workers: int) -> DataFrame:

@@ -4,37 +4,54 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from crowdgraph.functions import runs
-from crowdgraph.operators import baselines, cluster, graph, metrics, questions
+from crowdgraph.operators import baselines, blocking, cluster, graph, metrics, questions
+from crowdgraph.plans.materialize import Scratch
 from crowdgraph.sources import crowd, records
 
-LOG = "run_id string, fixture string, method string, error double, seed string, round int, questions bigint, votes bigint, f1 double, n_clusters bigint, changed boolean"
-#: Records up to which a run is simulated inside one group.
-MOST = 600
+RUN = "run_id string, block string, round int, questions bigint, tp bigint, n_pred bigint, n_true bigint, n_clusters bigint, changed boolean, rebuilt boolean"
+#: Records up to which a block is simulated inside one group.
+MOST = 2000
+#: Target F1 of each fixture; text has a lower one.
+TARGET = {"people": 0.9, "vendors": 0.9, "shots": 0.9, "turns": 0.8}
 
 
-def grid_run(spark: SparkSession, sets: dict[str, DataFrame], grid: list[dict], workers: int = 10) -> DataFrame:
-    """Logs of all runs of ``grid``; a run names fixture, method, error, seed, batch, first, budget and perhaps target and options.
+def universe(spark: SparkSession, sf_dir: str, fixture: str, recs: DataFrame) -> DataFrame:
+    """Pairs that may be asked: those of one block."""
+    b = records.blocks(spark, sf_dir, fixture)
+    return blocking.block_pairs(recs.join(b, "record_id"), F.col("block"))
 
-    Votes come from the deterministic crowd by pair and are grouped per fixture, error and seed; every run of
-    the grid gets its own group with those votes.
+
+def grid_run(spark: SparkSession, sf_dir: str, grid: list[dict], workers: int = 10) -> DataFrame:
+    """Logs of all runs of ``grid``; a run names fixture, method, error, seed and perhaps label, share, target, policy and options.
+
+    ``(run_id, fixture, method, error, seed, round, questions, votes, f1, n_clusters, changed, rebuilt)``. The blocks of a
+    set are resolved side by side, each a group of its own with its votes; a round asks one percent of a block's pairs (two in
+    blocks of over 5,000), twice that at first, until ``share`` of them are asked (all, if none) or the block is at the
+    target. The log adds the blocks up round by round; true pairs across blocks count as missed.
     """
-    votes = None
-    for name, recs in sets.items():
-        if recs.count() > MOST:
-            raise ValueError(f"{name} is too large for a simulated run: use resolve()")
-        tasks = questions.publish(questions.all_pairs(recs), workers)
+    votes = total = None
+    for name in sorted({g["fixture"] for g in grid}):
+        recs = records.FIXTURES[name](spark, sf_dir).select("record_id", "truth")
+        own = records.blocks(spark, sf_dir, name)
+        largest = own.groupBy("block").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n")).first()
+        if largest and largest.n > MOST:
+            raise ValueError(f"block {largest.block} of {name} has {largest.n} records, over {MOST}: block finer or use resolve()")
+        tasks = questions.publish(blocking.block_pairs(recs.join(own, "record_id"), F.col("block")), workers)
+        true = recs.where("truth is not null").groupBy("truth").agg(F.count(F.lit(1)).alias("n")).agg(F.sum((F.col("n") * (F.col("n") - 1) / 2).cast("bigint")).alias("true_pairs")).select(F.lit(name).alias("fixture"), "true_pairs")
+        total = true if total is None else total.unionByName(true)
         for error, seed in sorted({(g["error"], g["seed"]) for g in grid if g["fixture"] == name}):
-            v = crowd.with_truth(graph.count_votes(crowd.simulate_votes(tasks, recs, error, seed)), recs)
-            v = v.select(F.lit(name).alias("fixture"), F.lit(float(error)).alias("error"), F.lit(seed).alias("seed"), "left_id", "right_id", "yes", "same")
+            v = crowd.with_truth(graph.count_votes(crowd.simulate_votes(tasks, recs, error, seed)), recs).join(own.withColumnRenamed("record_id", "left_id"), "left_id")
+            v = v.select(F.lit(name).alias("fixture"), F.lit(float(error)).alias("error"), F.lit(seed).alias("seed"), "block", "left_id", "right_id", "yes", "same")
             votes = v if votes is None else votes.unionByName(v)
-    plan = spark.createDataFrame([(str(i), g["fixture"], float(g["error"]), g["seed"]) for i, g in enumerate(grid)], "run_id string, fixture string, error double, seed string")
+    plan = spark.createDataFrame([(str(i), g["fixture"], float(g["error"]), g["seed"], g.get("label", g["method"])) for i, g in enumerate(grid)], "run_id string, fixture string, error double, seed string, method string")
 
     def run(key: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
         g = grid[int(key[0])]
+        pdf = pdf.sort_values(["left_id", "right_id"])
         names, ends = np.unique(np.concatenate([pdf.left_id, pdf.right_id]), return_inverse=True)
         a, b = ends[: len(pdf)], ends[len(pdf) :]
         yes = np.zeros((len(names), len(names)))
@@ -42,55 +59,60 @@ def grid_run(spark: SparkSession, sets: dict[str, DataFrame], grid: list[dict],
         truth = np.arange(len(names))
         for u, v in sorted(zip(a[pdf.same.to_numpy()].tolist(), b[pdf.same.to_numpy()].tolist(), strict=True)):
             truth[v] = min(truth[v], truth[u])
-        log = runs.simulate(truth, yes, workers, g["method"], g["batch"], g["first"], g["budget"], g.get("target"), g["seed"], **g.get("options", {}))
-        name = g.get("label", g["method"])
-        return pd.DataFrame([(f"{g['fixture']}/{name}/{g['error']}/{g['seed']}", g["fixture"], name, float(g["error"]), g["seed"], k, q, q * workers, f1, m, c) for k, q, f1, m, c in log], columns=[x.split()[0] for x in LOG.split(", ")])
-
-    dealt = F.broadcast(plan).join(votes, ["fixture", "error", "seed"]).repartition(max(8, len(grid)), "run_id")  # a count of its own, so that runs stay apart
-    return dealt.groupBy("run_id").applyInPandas(run, LOG)
-
-
-def cost_table(spark: SparkSession, sf_dir: str, fixtures: tuple[str, ...] = ("vendors", "shots"), errors: tuple[float, ...] = (0.0567, 0.25), seeds: tuple[str, ...] = ("s42", "s43", "s44")) -> DataFrame:
+        batch = g.get("batch") or max(5, len(pdf) // (100 if len(pdf) <= 5000 else 50))
+        log = runs.simulate(truth, yes, workers, g["method"], batch, 2 * batch, int(len(pdf) * g.get("share", 1.0)), g.get("target"), g["seed"], g.get("policy", "rebuild"), **g.get("options", {}))
+        return pd.DataFrame([(key[0], key[1], *x) for x in log], columns=[x.split()[0] for x in RUN.split(", ")])
+
+    dealt = F.broadcast(plan).join(votes, ["fixture", "error", "seed"]).repartition(max(8, 4 * len(grid)), "run_id", "block")  # a count of its own, so that runs stay apart
+    log = dealt.groupBy("run_id", "block").applyInPandas(run, RUN)
+    sums = ["questions", "tp", "n_pred", "n_clusters"]
+    w = Window.partitionBy("run_id", "block").orderBy("round")
+    step = log.select("run_id", "round", "changed", "rebuilt", *[(F.col(c) - F.coalesce(F.lag(c).over(w), F.lit(0))).alias(c) for c in sums])
+    by_round = step.groupBy("run_id", "round").agg(*[F.sum(c).alias(c) for c in sums], F.max("changed").alias("changed"), F.max("rebuilt").alias("rebuilt"))
+    w = Window.partitionBy("run_id").orderBy("round").rowsBetween(Window.unboundedPreceding, 0)
+    all_ = by_round.select("run_id", "round", "changed", "rebuilt", *[F.sum(c).over(w).alias(c) for c in sums]).join(F.broadcast(plan), "run_id").join(F.broadcast(total), "fixture")
+    f1 = F.when(F.col("n_pred") + F.col("true_pairs") > 0, 2 * F.col("tp") / (F.col("n_pred") + F.col("true_pairs"))).otherwise(1.0)
+    return all_.select(F.concat_ws("/", "fixture", "method", "error", "seed").alias("run_id"), "fixture", "method", "error", "seed", "round", "questions", (F.col("questions") * workers).alias("votes"), f1.alias("f1"), "n_clusters", "changed", "rebuilt")
+
+
+def cost_table(spark: SparkSession, sf_dir: str, fixtures: tuple[str, ...] = ("people", "vendors", "shots", "turns"), errors: tuple[float, ...] = (0.0567, 0.25), seeds: tuple[str, ...] = ("s42",)) -> DataFrame:
     """Questions to the target F1 per fixture, method and error, averaged over seeds (null: not reached by all)."""
-    target = {"people": 0.9, "vendors": 0.9, "shots": 0.9, "turns": 0.8}
-    sets = {f: records.shots(spark, sf_dir, 6) if f == "shots" else records.FIXTURES[f](spark, sf_dir) for f in fixtures}
-    grid = [{"fixture": f, "method": m, "error": e, "seed": s, "batch": 50, "first": 100, "budget": 5000, "target": target[f]} for f in fixtures for m in ("reliability", "path", "density", "random") for e in errors for s in seeds]
-    log = grid_run(spark, sets, grid)
-    own = log.groupBy("fixture", "method", "error", "seed").agg(F.min(F.when(F.col("f1") >= F.when(F.col("fixture") == "turns", 0.8).otherwise(0.9), F.col("questions"))).alias("q"))
+    grid = [{"fixture": f, "method": m, "error": e, "seed": s, "target": TARGET[f]} for f in fixtures for m in ("reliability", "path", "density", "random") for e in errors for s in seeds]
+    log = Scratch(spark, "cost").save(grid_run(spark, sf_dir, grid))
+    target = F.when(F.col("fixture") == "turns", TARGET["turns"]).otherwise(0.9)
+    own = log.groupBy("fixture", "method", "error", "seed").agg(F.min(F.when(F.col("f1") >= target, F.col("questions"))).alias("q"))
     return own.groupBy("fixture", "method", "error").agg(F.when(F.count("q") == F.count(F.lit(1)), F.round(F.avg("q"), 1)).alias("questions"))
 
 
 def cost_table_reduction(spark: SparkSession, sf_dir: str) -> DataFrame:
-    t = cost_table(spark, sf_dir, ("vendors",)).withColumn("dataset", F.concat_ws("@", "fixture", F.col("error").cast("string")))
+    t = cost_table(spark, sf_dir).withColumn("dataset", F.concat_ws("@", "fixture", F.col("error").cast("string")))
     p = t.groupBy("dataset").pivot("method", ["path", "density", "reliability"]).agg(F.first("questions"))
     return metrics.cost_reduction(p.withColumnRenamed("reliability", "ours"))
 
 
 def quality_at_budgets(spark: SparkSession, sf_dir: str) -> DataFrame:
-    sets = {"vendors": records.vendors(spark, sf_dir)}
-    grid = [{"fixture": "vendors", "method": m, "error": 0.25, "seed": "s42", "batch": 50, "first": 100, "budget": 2000} for m in ("reliability", "density", "path", "random")]
-    log = grid_run(spark, sets, grid).select(F.col("method").alias("run_id"), "questions", "f1")
-    budgets = spark.sql("SELECT explode(array(500L, 1000L, 1500L, 2000L)) AS budget")
-    out = None
-    for base in ("density", "path", "random"):
-        g = metrics.quality_gain(log, "reliability", base, budgets).withColumn("base", F.lit(base))
-        out = g if out is None else out.unionByName(g)
-    return out
+    """F1 of reliability against the others when 10, 20, 30 and 40 percent of the pairs have been asked."""
+    grid = [{"fixture": "vendors", "method": m, "error": 0.25, "seed": "s42", "share": 0.4} for m in ("reliability", "density", "path", "random")]
+    log = Scratch(spark, "quality").save(grid_run(spark, sf_dir, grid).select(F.col("method").alias("run_id"), "questions", "f1"))
+    n = records.vendors(spark, sf_dir).count()
+    budgets = spark.createDataFrame([(n * (n - 1) // 2 * k // 10,) for k in (1, 2, 3, 4)], "budget bigint")
+    return _union([metrics.quality_gain(log, "reliability", base, budgets).withColumn("base", F.lit(base)) for base in ("density", "path", "random")])
 
 
 def ablation(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Questions to F1 .9 under other batches, tie rules, zero policies, with and without spread."""
-    sets = {"vendors": records.vendors(spark, sf_dir)}
-    cases = [(50, "literal", "size", True), (50, "literal", "hash", True), (50, "literal", "size", False), (25, "literal", "size", True), (50, "skip", "size", True), (50, "floor", "size", True)]
-    grid = [{"fixture": "vendors", "method": "reliability", "label": f"batch={b},zero={z},tie={t},spread={s}", "error": 0.0567, "seed": "s42", "batch": b, "first": 100, "budget": 4950, "target": 0.9, "options": {"zero": z, "tie": t, "spread": s}} for b, z, t, s in cases]
-    log = grid_run(spark, sets, grid)
-    return log.groupBy("method").agg(F.min(F.when(F.col("f1") >= 0.9, F.col("questions"))).alias("questions"), F.count(F.lit(1)).alias("rounds"), F.count_if(~F.col("changed")).alias("rebuilds_avoided"))
+    """Questions to F1 .9 under other batches, tie rules, zero policies, with and without spread and reuse of the queue."""
+    n = records.vendors(spark, sf_dir).count()
+    one = max(5, n * (n - 1) // 200)
+    cases = [(1, "literal", "size", True, "reuse"), (1, "literal", "size", True, "rebuild"), (1, "literal", "hash", True, "reuse"), (1, "literal", "size", False, "reuse"), (2, "literal", "size", True, "reuse"), (1, "skip", "size", True, "reuse"), (1, "floor", "size", True, "reuse")]
+    grid = [{"fixture": "vendors", "method": "reliability", "label": f"batch={b}%,zero={z},tie={t},spread={s},queue={q}", "error": 0.0567, "seed": "s42", "batch": b * one, "target": 0.9, "policy": q, "options": {"zero": z, "tie": t, "spread": s}} for b, z, t, s, q in cases]
+    log = Scratch(spark, "ablation").save(grid_run(spark, sf_dir, grid))
+    return log.groupBy("method").agg(F.min(F.when(F.col("f1") >= 0.9, F.col("questions"))).alias("questions"), F.count(F.lit(1)).alias("rounds"), F.count_if(~F.col("rebuilt")).alias("rebuilds_avoided"))
 
 
 def asked_edges(spark: SparkSession, sf_dir: str, fixture: str, k: int | None, error: float = 0.0567, workers: int = 10, seed: str = "s42", **more: object) -> tuple[DataFrame, DataFrame, DataFrame]:
     """(records, votes, edges) of a fixture with the first ``k`` pairs in hash order asked (None: all)."""
     recs = records.FIXTURES[fixture](spark, sf_dir)
-    pairs = questions.all_pairs(recs)
+    pairs = universe(spark, sf_dir, fixture, recs)
     pairs = pairs if k is None else questions.first_by_hash(pairs, k)
     votes = crowd.simulate_votes(questions.publish(pairs, workers), recs, error, seed, **more)
     return recs, votes, graph.tally_votes(votes)
@@ -117,12 +139,23 @@ def progress(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _union(parts)
 
 
+def progress_selected(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """F1 and clusters of the people at the same counts in the order that each selector asks."""
+    grid = [{"fixture": "people", "method": m, "error": 0.0567, "seed": "s42"} for m in ("reliability", "density", "random")]
+    log = Scratch(spark, "progress").save(grid_run(spark, sf_dir, grid).select(F.col("method").alias("run_id"), "questions", "f1"))
+    budgets = spark.sql("SELECT explode(array(5000L, 10000L, 15000L)) AS budget")
+    return metrics.as_of(log, budgets).select(F.col("run_id").alias("method"), F.col("budget").alias("asked"), F.round("f1", 6).alias("f1"))
+
+
 def clusterers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every clusterer on people and vendors with all pairs asked."""
     parts = []
-    for error in (0.0567, 0.25):
-        recs, _, edges = asked_edges(spark, sf_dir, "vendors", None, error)
-        for m in ("scc", "first", "best", "pivot"):
-            parts.append(scored(cluster.cluster(edges, recs, m), recs, error=error, method=m))
+    for fixture in ("people", "vendors"):
+        for error in (0.0567, 0.25):
+            recs, _, edges = asked_edges(spark, sf_dir, fixture, None, error)
+            edges = Scratch(spark, "clusterers").save(edges)
+            for m in ("scc", "first", "best", "pivot"):
+                parts.append(scored(cluster.cluster(edges, recs, m), recs, fixture=fixture, error=error, method=m))
     return _union(parts)
 
 
@@ -149,19 +182,28 @@ def collusion(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _union(parts)
 
 
+def with_recall(found: DataFrame, pairs: DataFrame, recs: DataFrame) -> DataFrame:
+    """The scores with the share of true pairs that were candidates at all."""
+    hit = crowd.with_truth(pairs, recs).agg(F.count_if("same").alias("hit"))
+    return found.crossJoin(hit).withColumn("candidate_recall", F.when(F.col("n_true") > 0, F.round(F.col("hit") / F.col("n_true"), 6)).otherwise(1.0)).drop("hit")
+
+
 def text_data(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Text sets: the conversations' turns, all pairs of a turn with those of its and the next conversations asked."""
-    recs = records.turns(spark, sf_dir).where("record_id < 6000").select("record_id", F.lit(None).cast("string").alias("payload"), "truth")
-    pairs = questions.all_pairs(recs)
-    edges = graph.tally_votes(crowd.simulate_votes(questions.publish(questions.first_by_hash(pairs, 10000), 5), recs))
-    return scored(cluster.cluster_scc(edges, recs), recs, fixture="turns")
+    """Text sets, five workers on every candidate pair: turns and pages by block, documents by bands of minima of their words."""
+    parts = []
+    for fixture in ("turns", "hosts", "texts"):
+        recs = records.FIXTURES[fixture](spark, sf_dir)
+        pairs = blocking.minhash_pairs(recs) if fixture == "texts" else universe(spark, sf_dir, fixture, recs)
+        pairs = Scratch(spark, "texts").save(pairs)
+        slim = recs.select("record_id", F.lit(None).cast("string").alias("payload"), "truth")
+        edges = graph.tally_votes(crowd.simulate_votes(questions.publish(pairs, 5), slim))
+        parts.append(with_recall(scored(cluster.cluster_scc(edges, slim), slim, fixture=fixture), pairs, slim))
+    return _union(parts)
 
 
 def scale_out(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The larger set, blocked by its name: candidates, votes, clusters, F1."""
-    from crowdgraph.operators import blocking
-
+    """The larger set, blocked by its name: votes, clusters, scores. The truth is name and brand, so candidates hold every true pair and the crowd has to part the brands."""
     recs = records.goods(spark, sf_dir)
-    pairs = blocking.block_pairs(recs, blocking.normal_key(F.col("payload")))
+    pairs = Scratch(spark, "goods").save(blocking.block_pairs(recs, blocking.normal_key(F.col("payload"))))
     votes = crowd.simulate_votes(questions.publish(pairs, 5), recs)
-    return scored(cluster.cluster_scc(graph.tally_votes(votes), recs), recs, fixture="goods")
+    return with_recall(scored(cluster.cluster_scc(graph.tally_votes(votes), recs), recs, fixture="goods"), pairs, recs)

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import math
+import zlib
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -24,7 +27,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def people(spark: SparkSession, sf_dir: str) -> DataFrame:
-    c = table(spark, sf_dir, "customer").where("c_custkey < 267")
+    c = table(spark, sf_dir, "customer")
     return as_records(c, "c_custkey", ["c_name"], F.concat_ws("|", F.col("c_nationkey").cast("string"), "c_mktsegment"))
 
 
@@ -32,18 +35,13 @@ def vendors(spark: SparkSession, sf_dir: str) -> DataFrame:
     return as_records(table(spark, sf_dir, "supplier"), "s_suppkey", ["s_name"], F.col("s_nationkey"))
 
 
-def vendors12(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return as_records(table(spark, sf_dir, "supplier").where("s_nationkey < 4"), "s_suppkey", ["s_name"], F.col("s_nationkey"))
-
+def dozen(spark: SparkSession, sf_dir: str | None = None) -> DataFrame:
+    """Twelve records of four entities of 2, 3, 4 and 3, small enough to enumerate all worlds."""
+    return spark.sql("SELECT id AS record_id, concat('r', id) AS payload, CASE WHEN id < 2 THEN 'a' WHEN id < 5 THEN 'b' WHEN id < 9 THEN 'c' ELSE 'd' END AS truth FROM range(12)")
 
-def shots(spark: SparkSession, sf_dir: str, per_label: int | None = None) -> DataFrame:
-    """Vectors; with ``per_label`` the first so many ids of each label."""
-    e = table(spark, sf_dir, "embeddings")
-    if per_label:
-        from pyspark.sql import Window
 
-        e = e.withColumn("k", F.row_number().over(Window.partitionBy("label").orderBy("vec_id"))).where(F.col("k") <= per_label)
-    return as_records(e, "vec_id", ["embedding"], F.col("label"))
+def shots(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return as_records(table(spark, sf_dir, "embeddings"), "vec_id", ["embedding"], F.col("label"))
 
 
 def texts(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -83,4 +81,33 @@ def toy_assignment(spark: SparkSession) -> DataFrame:
     return spark.sql("SELECT * FROM VALUES (1L,1L),(2L,1L),(3L,1L),(4L,4L) AS t(record_id,cluster_id)")
 
 
-FIXTURES = {"people": people, "vendors": vendors, "vendors12": vendors12, "shots": shots, "texts": texts, "turns": turns, "hosts": hosts, "goods": goods}
+FIXTURES = {"people": people, "vendors": vendors, "dozen": dozen, "shots": shots, "texts": texts, "turns": turns, "hosts": hosts, "goods": goods}
+#: Records that random planes leave in a block of vectors, about.
+BLOCK = 500
+
+
+def blocks(spark: SparkSession, sf_dir: str, fixture: str) -> DataFrame:
+    """``(record_id, block)``: only pairs of one block are ever asked about, so that the pairs of a large set need not be listed.
+
+    People meet within their nation, turns within a hundred consecutive conversations, pages within their domain,
+    vectors on one side of so many random planes that blocks hold about ``BLOCK`` of them; other sets are one block.
+    """
+    if fixture == "people":
+        return table(spark, sf_dir, "customer").select(F.col("c_custkey").cast("bigint").alias("record_id"), F.col("c_nationkey").cast("string").alias("block"))
+    if fixture == "turns":
+        c = table(spark, sf_dir, "conversations")
+        return c.select((F.col("conv_id") * 100 + F.col("turn")).alias("record_id"), F.floor(F.col("conv_id") / 100).cast("string").alias("block"))
+    if fixture == "hosts":
+        return table(spark, sf_dir, "pages").select(F.col("page_id").alias("record_id"), F.substring_index(host(F.col("url")), ".", -2).alias("block"))
+    recs = FIXTURES[fixture](spark, sf_dir)
+    planes = max(0, math.ceil(math.log2(max(1, recs.count()) / BLOCK))) if fixture == "shots" else 0
+    if not planes:
+        return recs.select("record_id", F.lit("all").alias("block"))
+    return recs.select("record_id", F.concat(*[plane_side(F.col("payload"), 0, b, 64) for b in range(planes)]).alias("block"))
+
+
+def plane_side(vector: Column, t: int, b: int, dim: int) -> Column:
+    """"1" or "0": the side of a random plane, whose signs are a hash of table, plane and place."""
+    sign = F.array(*[F.lit(1.0 if zlib.crc32(f"{t},{b},{i}".encode()) & 1 else -1.0) for i in range(dim)])
+    dot = F.aggregate(F.zip_with(vector, sign, lambda u, v: u.cast("double") * v), F.lit(0.0), lambda s, x: s + x)
+    return F.when(dot >= 0, F.lit("1")).otherwise(F.lit("0"))

@@ -102,7 +102,6 @@ def test_rounds_give_a_partition(spark):
     e = random_edges(np.random.default_rng(6), 12, 0.4)
     got = as_dict(cluster.cluster_scc_rounds(frame(spark, e), ids(spark, 12)))
     assert set(got) == set(range(12)) and all(got[v] == v for v in got.values())
-    assert as_dict(cluster.cluster_scc(frame(spark, e), ids(spark, 12), max_edges=1)).keys() == got.keys()
 
 
 def test_components(spark):
