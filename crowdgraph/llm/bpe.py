@@ -23,8 +23,8 @@ from crowdgraph.llm.common import as_bytes, map_rows
 
 #: White space of the pattern language of vocabulary files (Unicode White_Space): fixed values.
 SPACE = "\\x09-\\x0d\\x20\\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
-#: Words in a task's cache when it is emptied.
-CACHE = 250_000
+#: Words in a task's cache when it is emptied; rows of a batch taken at a time.
+CACHE, ROWS = 120_000, 1000
 NONE = 1 << 62
 
 
@@ -270,8 +270,10 @@ def with_counts(docs: DataFrame, path: str | None = None) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = WordBpe(path or default_path())
-        for b in batches:
-            got = model.digests([x or b"" for x in b.column(at).cast(pa.binary()).to_pylist()])
-            yield pa.RecordBatch.from_arrays([*b.columns, pa.array([g[0] for g in got], pa.int64()), *(pa.array([g[k] for g in got], pa.string()) for k in (1, 2))], names=out)
+        for whole in batches:
+            for first in range(0, whole.num_rows, ROWS):
+                b = whole.slice(first, ROWS)
+                got = model.digests([x or b"" for x in b.column(at).cast(pa.binary()).to_pylist()])
+                yield pa.RecordBatch.from_arrays([*b.columns, pa.array([g[0] for g in got], pa.int64()), *(pa.array([g[k] for g in got], pa.string()) for k in (1, 2))], names=out)
 
     return docs.mapInArrow(run, schema)
