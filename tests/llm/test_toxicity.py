@@ -45,3 +45,13 @@ def test_correction_keeps_the_negative_risk_from_running_away():
     unl = [np.array([1, 2], np.uint32)] * 20 + [rng.integers(10, 400, 8).astype(np.uint32) for _ in range(180)]
     w, b = toxicity.fit(pos, unl, 0.1, toxicity.Settings(batch=64))
     assert w[[1, 2]].sum() + b > 0 > b
+
+
+def test_the_sample_is_bounded_by_rows(spark):
+    s = toxicity.Settings(positives=40, unlabelled=90)
+    rows = [(7, f"zorg {i % 50} word", "en") for i in range(3000)] + [(i, f"plain words {i}", "en") for i in range(1000, 1200)]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, lang string").repartition(7)
+    lab = spark.createDataFrame([(7, 1)] * 300 + [(i, 0) for i in range(1000, 1200)], "doc_id bigint, toxic int")
+    assert zlib.crc32(b"7") % 5
+    pos, unl, _ = toxicity.sample(df, lab, s)
+    assert len(pos) == 40 and len(unl) == 90 and len({x.tobytes() for x in pos}) == 40
