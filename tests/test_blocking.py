@@ -1,5 +1,6 @@
 import itertools
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -17,3 +18,26 @@ def test_large_blocks_return_every_pair(spark, monkeypatch, cell):
     assert pairs(blocking.block_pairs(words, F.col("payload"))) == sorted(want)
     one = blocking.plane_pairs(words.withColumn("payload", F.array(F.lit(1.0), F.lit(2.0))), 2)
     assert pairs(one) == sorted(want)
+
+
+def test_recall_of_bands_of_minima(spark):
+    rng = np.random.default_rng(3)
+    rows = []
+    for i in range(80):
+        base = rng.choice(4000, 30, replace=False).tolist()
+        for k in range(3):
+            rows.append((3 * i + k, " ".join(f"w{x}" for x in base[: 30 - k] + [5000 + 10 * i + j for j in range(k)])))
+    sets = {r: set(t.split()) for r, t in rows}
+    alike = {(a, b) for a in sets for b in range(a + 1, min(a + 3, len(rows))) if b in sets and len(sets[a] & sets[b]) >= 0.8 * len(sets[a] | sets[b])}
+    got = {(r.left_id, r.right_id) for r in blocking.minhash_pairs(spark.createDataFrame(rows, "record_id bigint, payload string")).collect()}
+    assert len(alike) > 150 and len(alike & got) >= 0.9 * len(alike)
+
+
+def test_recall_of_random_planes(spark):
+    rng = np.random.default_rng(4)
+    rows = []
+    for i in range(100):
+        base = rng.normal(size=64)
+        rows += [(2 * i + k, (base + 0.12 * k * rng.normal(size=64)).tolist()) for k in (0, 1)]
+    got = {(r.left_id, r.right_id) for r in blocking.plane_pairs(spark.createDataFrame(rows, "record_id bigint, payload array<double>"), 64).collect()}
+    assert sum((2 * i, 2 * i + 1) in got for i in range(100)) >= 90
