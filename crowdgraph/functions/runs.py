@@ -56,13 +56,19 @@ class State:
         self.lab = np.arange(n)
 
     def table(self) -> tuple[np.ndarray, ...]:
-        """(ids, members matrix, sizes, edges between, sum of log-odds between, sum of ln p between) of clusters."""
+        """(ids, members matrix, sizes, edges between, sum of log-odds between, sum of ln p between) of clusters, from the answered pairs alone."""
         ids, inv = np.unique(self.lab, return_inverse=True)
-        m = np.zeros((self.n, len(ids)))
-        m[np.arange(self.n), inv] = 1
-        known = ~np.isnan(self.p)
-        x = np.where(known, self.p, 0.5)
-        return ids, m, m.sum(0), m.T @ known @ m, m.T @ np.where(known, np.log(x / (1 - x)), 0) @ m, m.T @ np.where(known, np.log(x), 0) @ m
+        k = len(ids)
+        m = np.zeros((self.n, k), bool)
+        m[np.arange(self.n), inv] = True
+        a, b = np.nonzero(np.triu(~np.isnan(self.p), 1))
+        x, cell = self.p[a, b], inv[a] * k + inv[b]
+
+        def between(weight: np.ndarray | None) -> np.ndarray:
+            half = np.bincount(cell, weight, k * k).reshape(k, k)
+            return half + half.T
+
+        return ids, m, m.sum(0), between(None), between(np.log(x / (1 - x))), between(np.log(x))
 
     def first_free(self, m: np.ndarray, i: int, j: int) -> tuple[int, int] | None:
         a, b = np.nonzero(m[:, i])[0], np.nonzero(m[:, j])[0]
@@ -75,9 +81,9 @@ class State:
         return int(lo[k]), int(hi[k])
 
 
-def _ranked_clusters(s: State, score: np.ndarray, batch: int, weight: np.ndarray | None = None, by_id: bool = False) -> list[tuple[float, float, int, int, int, int]]:
+def _ranked_clusters(s: State, tab: tuple[np.ndarray, ...], score: np.ndarray, batch: int, weight: np.ndarray | None = None, by_id: bool = False) -> list[tuple[float, float, int, int, int, int]]:
     """Best pairs of clusters with a free pair: (score, second key, cluster, cluster, left, right), lowest first; equal ones by id or by hash."""
-    ids, m, size, e, _, _ = s.table()
+    ids, m, size, e, _, _ = tab
     i, j = np.nonzero(np.triu(np.outer(size, size) - e > 0, 1))
     second = weight[i, j] if weight is not None else np.zeros(len(i))
     last = (ids[j], ids[i]) if by_id else (s.order[np.minimum(ids[i], ids[j]), np.maximum(ids[i], ids[j])],)
@@ -92,12 +98,12 @@ def by_random(s: State, batch: int, **_: object) -> list[tuple[int, int]]:
 
 
 def by_reliability(s: State, batch: int, zero: str = "literal", tie: str = "size", spread: bool = True, samples: int = SAMPLES, exact: int = EXACT, **_: object) -> list[tuple[int, int]]:
-    ids, m, size, e, _, lnp = s.table()
+    ids, m, size, e, _, lnp = tab = s.table()
     separation = -np.expm1(lnp)
     with np.errstate(divide="ignore"):
         gain = np.where(e > 0, -np.log10(separation), {"literal": np.inf, "floor": 6.0, "skip": -1.0}[zero])
     weight = -(size[:, None] + size) * (e == 0) if tie == "size" else None
-    got = [x for x in _ranked_clusters(s, -np.round(gain, 9), batch, weight, tie == "size") if x[0] < 1]
+    got = [x for x in _ranked_clusters(s, tab, -np.round(gain, 9), batch, weight, tie == "size") if x[0] < 1]
     if not spread:
         more = []
         for g, w, lo, hi, _, _ in got:
@@ -121,14 +127,14 @@ def by_reliability(s: State, batch: int, zero: str = "literal", tie: str = "size
 
 
 def by_density(s: State, batch: int, **_: object) -> list[tuple[int, int]]:
-    _, _, size, e, odds, _ = s.table()
-    return [x[4:] for x in _ranked_clusters(s, np.round(np.abs(1 / (1 + np.exp(-odds)) - 0.5), 9), batch, e / np.outer(size, size))]
+    _, _, size, e, odds, _ = tab = s.table()
+    return [x[4:] for x in _ranked_clusters(s, tab, np.round(np.abs(1 / (1 + np.exp(-odds)) - 0.5), 9), batch, e / np.outer(size, size))]
 
 
 def by_edge_set(s: State, batch: int, **_: object) -> list[tuple[int, int]]:
-    _, m, _, _, _, _ = s.table()
+    _, m, _, _, _, _ = tab = s.table()
     sign = np.sign(np.nan_to_num(s.p, nan=0.5) - 0.5)
-    return [x[4:] for x in _ranked_clusters(s, np.abs(m.T @ sign @ m), batch)]
+    return [x[4:] for x in _ranked_clusters(s, tab, np.abs(m.T @ sign @ m), batch)]
 
 
 def by_path(s: State, batch: int, **_: object) -> list[tuple[int, int]]:

@@ -29,8 +29,8 @@ def grid_run(spark: SparkSession, sf_dir: str, grid: list[dict], workers: int =
     """Logs of all runs of ``grid``; a run names fixture, method, error, seed and perhaps label, share, target, policy and options.
 
     ``(run_id, fixture, method, error, seed, round, questions, votes, f1, n_clusters, changed, rebuilt)``. The blocks of a
-    set are resolved side by side, each a group of its own with its votes; a round asks one percent of a block's pairs (half a percent in
-    blocks of over 5,000), twice that at first, until ``share`` of them are asked (all, if none) or the block is at the
+    set are resolved side by side, each a group of its own with its votes; a round asks one percent of a block's pairs,
+    twice that at first, until ``share`` of them are asked (all, if none) or the block is at the
     target. The log adds the blocks up round by round; true pairs across blocks count as missed.
     """
     votes = total = None
@@ -59,7 +59,7 @@ def grid_run(spark: SparkSession, sf_dir: str, grid: list[dict], workers: int =
         truth = np.arange(len(names))
         for u, v in sorted(zip(a[pdf.same.to_numpy()].tolist(), b[pdf.same.to_numpy()].tolist(), strict=True)):
             truth[v] = min(truth[v], truth[u])
-        batch = g.get("batch") or max(5, len(pdf) // (100 if len(pdf) <= 5000 else 200))
+        batch = g.get("batch") or max(5, len(pdf) // 100)
         log = runs.simulate(truth, yes, workers, g["method"], batch, 2 * batch, int(len(pdf) * g.get("share", 1.0)), g.get("target"), g["seed"], g.get("policy", "rebuild"), **g.get("options", {}))
         return pd.DataFrame([(key[0], key[1], *x) for x in log], columns=[x.split()[0] for x in RUN.split(", ")])
 
