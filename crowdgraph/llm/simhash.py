@@ -8,7 +8,7 @@ block, so it meets the home anchor of every fingerprint that differs from it by
 Fingerprints are compared per anchor only; an anchor returns a spanning forest of the links it holds, never all pairs.
 
 ``similar`` widens the same covering for texts that share 0.8 of their shingles, which differ in far more than three bits:
-eight blocks of 31 bits, replicated to the anchors within two bits, so that texts meet that differ in two bits of a
+sixteen blocks of 31 bits, replicated to the anchors within two bits, so that texts meet that differ in two bits of a
 block. What meets is compared with centres of its anchor only, and every link is verified on the whole shingle sets.
 """
 
@@ -34,7 +34,7 @@ CELL = 4096
 #: Shingles hashed at a time.
 CHUNK = 1 << 15
 #: Fixed values of the wide covering: words in a shingle, least Jaccard similarity of a link, blocks, centres of an anchor, share of bits beyond which a pair is not verified.
-WIDTH, LIKE, BLOCKS, CENTRES, FAR = 5, 0.8, 8, 3, 0.25
+WIDTH, LIKE, BLOCKS, CENTRES, FAR = 5, 0.8, 16, 3, 0.25
 
 _DRAW = np.random.default_rng(SEED).integers(0, 2**63, (2, BLOCKS // 2), dtype=np.uint64)
 FLIP, FACTOR = _DRAW[0] << np.uint64(1), _DRAW[1] << np.uint64(1) | np.uint64(1)
