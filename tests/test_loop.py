@@ -45,15 +45,14 @@ def test_components_touched_alone_are_merged_again(spark):
         assert moved.count() == 0
 
 
-def test_queue_is_kept_while_the_partition_stands(spark):
-    recs = small(spark, 12, 11)
-    run = loop.resolve(recs, answers(recs, 0.0), 60, 4, first=48)
-    built = [x["rebuilt"] for x in run.rounds]
-    assert not all(built) and all(b or not run.rounds[i - 1]["changed"] for i, b in enumerate(built) if i)
-    asked = [tuple(r) for x in run.rounds for r in run.at(x["round"])["asked"].collect()]
-    assert len(asked) == len(set(asked)) == 60
-    again = loop.resolve(recs, answers(recs, 0.0), 56, 4, first=48, queue_policy="rebuild")
-    assert all(x["rebuilt"] for x in again.rounds) and again.rounds[-1]["f1"] == run.rounds[-1]["f1"] == 1.0
+def test_queue_is_kept_while_the_partition_stands(spark, tmp_path):
+    edges, a = records.toy_edges(spark), records.toy_assignment(spark)
+    for policy, kept in (("reuse", True), ("rebuild", False)):
+        queue = loop._Queue(loop.ResolutionRun(spark, f"{tmp_path}/{policy}"), policy, 2)
+        first, built = queue.take(0, 1, edges, a, True, None)
+        assert built and rows(first, "left_id", "right_id") == [(1, 3)]
+        second, built = queue.take(1, 1, edges, a, False, first)
+        assert built != kept and rows(second, "left_id", "right_id") == [(3, 4) if kept else (1, 3)]
 
 
 def test_methods_share_their_answers(spark):
