@@ -41,3 +41,36 @@ def test_recall_of_random_planes(spark):
         rows += [(2 * i + k, (base + 0.12 * k * rng.normal(size=64)).tolist()) for k in (0, 1)]
     got = {(r.left_id, r.right_id) for r in blocking.plane_pairs(spark.createDataFrame(rows, "record_id bigint, payload array<double>"), 64).collect()}
     assert sum((2 * i, 2 * i + 1) in got for i in range(100)) >= 90
+
+
+def degrees(pairs):
+    n = {}
+    for r in pairs.collect():
+        for x in (r.left_id, r.right_id):
+            n[x] = n.get(x, 0) + 1
+    return n
+
+
+def test_links_count_what_the_pairs_list(spark):
+    rng = np.random.default_rng(6)
+    names = ["red bolt", "Red  bolt!", "bolt red", "hot ring", "", "old pin", "new hot ring x", "hot ring x"]
+    goods = spark.createDataFrame([(i, names[rng.integers(len(names))]) for i in range(120)], "record_id bigint, payload string")
+    key = blocking.normal_key(F.col("payload"))
+    want = degrees(blocking.block_pairs(goods, key))
+    got = blocking.block_links(goods.unionByName(goods), key).collect()
+    assert {r.record_id: r.n_links for r in got} == {i: want.get(i, 0) for i in range(120)} and len(got) == 120
+    assert sorted(map(tuple, blocking.block_pairs(goods, key, single=True).collect())) == sorted(map(tuple, blocking.block_pairs(goods, key).collect()))
+
+    rows = blocking.minhash_links(goods).collect()
+    member = {r.right_id: r.left_id for r in rows if r.kind == "member"}
+    link = {(r.left_id, r.right_id) for r in rows if r.kind == "link"}
+    meet = lambda a, b: member[a] == member[b] or (min(member[a], member[b]), max(member[a], member[b])) in link
+    assert {(a, b) for a in member for b in member if a < b and meet(a, b)} == {tuple(r) for r in blocking.minhash_pairs(goods).collect()}
+    assert len(rows) < 120 + 40
+
+    vectors = spark.createDataFrame([(i, rng.normal(size=8).tolist()) for i in range(150)] + [(150 + i, [1.0] * 8) for i in range(9)] + [(200, None)], "record_id bigint, payload array<double>")
+    for tables, bits in ((4, 3), (3, 8), (1, 2)):
+        want = degrees(blocking.plane_pairs(vectors, 8, tables, bits))
+        got = blocking.plane_links(vectors, 8, tables, bits).collect()
+        assert {r.record_id: r.n_links for r in got} == {r.record_id: want.get(r.record_id, 0) for r in vectors.collect()} and len(got) == 160
+        assert len({r.class_id for r in got if 150 <= r.record_id < 159}) == 1
