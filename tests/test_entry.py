@@ -29,7 +29,7 @@ def test_entry_gives_rows(spark):
     assert entry_module.entry(spark).count() > 0
 
 
-@pytest.mark.parametrize("name", ["edges", "merge_probability", "separation", "pair_scores", "first_people", "scc_vendors", "representatives", "star_entity_revenue"])
+@pytest.mark.parametrize("name", ["edges", "merge_probability", "separation", "pair_scores", "first_people", "scc_vendors", "representatives", "star_entity_revenue", "scc_toy4", "queue_advance", "block_pairs", "history_at_round"])
 def test_query_equals_its_sql(spark, name):
     con = duckdb.connect()
     for t in TABLES:
@@ -41,3 +41,10 @@ def test_query_equals_its_sql(spark, name):
     key = lambda rows: sorted(map(repr, rows))
     at = [want.columns.index(c) for c in cols]
     assert key([tuple(r) for r in df.select(cols).collect()]) == key([tuple(r[i] for i in at) for r in want.fetchall()])
+
+
+def test_worked_example_in_every_four_customers(spark):
+    ids = {r.record_id: r.cluster_id for r in entry_module.queries()["scc_toy4"](spark, SF).collect()}
+    assert len(ids) == spark.read.parquet(f"{SF}/customer.parquet").count()
+    full = [k for k in ids if k % 4 == 0 and all(k + j in ids for j in range(4))]
+    assert full and all([ids[k + j] for j in range(4)] == [k, k, k, k + 3] for k in full)
