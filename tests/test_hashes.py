@@ -37,3 +37,26 @@ def test_first_pairs_of_blocks_without_listing_them(spark, monkeypatch):
     edges = spark.createDataFrame(every[:20:2], "left_id bigint, right_id bigint")
     assert sorted(got(questions.first_unasked(some, edges, 15))) == sorted([p for p in every if p not in every[:20:2]][:15])
     assert questions.first_in_blocks(own.where("false"), 5).count() == 0
+
+
+def test_components_merged_together_as_alone():
+    import pyarrow as pa
+
+    from crowdgraph.operators import cluster
+
+    rng = np.random.default_rng(5)
+    rows = []
+    for c in range(40):
+        n = int(rng.integers(2, 9)) if c != 20 else 60
+        rows += [(100 * c, 100 * c + a, 100 * c + b, float(np.round(rng.normal(0.3, 1), 1))) for a in range(n) for b in range(a + 1, n)]
+    table = pa.table({k: [r[i] for r in rows] for i, k in enumerate(("component", "left_id", "right_id", "log_odds"))})
+    want = {}
+    for c in {r[0] for r in rows}:
+        own = [r for r in rows if r[0] == c]
+        lab = {x: x for r in own for x in r[1:3]}
+        for a, b, _ in cluster.greedy_merges(*(np.array([r[i] for r in own]) for i in (1, 2, 3))):
+            lab = {x: a if y == b else y for x, y in lab.items()}
+        want.update(lab)
+    for size in (1, 7, 50, 5000):
+        got = [r for b in cluster._merge_batches(iter(table.to_batches(max_chunksize=size))) for r in zip(*(c.to_pylist() for c in b.columns), strict=True)]
+        assert len(got) == len(want) and dict(got) == want
