@@ -86,3 +86,9 @@ def test_odd_rows(spark):
     assert [g[2] for g in got] == [3, 7, 7, 3] and got[0][1] == "0" * 16
     assert simhash.near_duplicates(df.where("false")).count() == 0
     assert sorted(r.doc_id for r in simhash.keep_one(df).collect()) == [3, 7]
+
+
+def test_links_are_read_from_short_plans(spark):
+    prints = spark.range(50).selectExpr("xxhash64(id) as fp")
+    plan = simhash.links(prints)._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange") <= 6  # 11 when the anchors were counted inside the same plan
