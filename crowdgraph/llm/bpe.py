@@ -7,6 +7,7 @@ O(n log n), however long it is.
 
 from __future__ import annotations
 
+import gc
 import hashlib
 import json
 import re
@@ -15,6 +16,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import regex
 from pyspark.sql import DataFrame
 from pyspark.sql.types import LongType, StringType, StructField, StructType
@@ -23,9 +25,11 @@ from crowdgraph.llm.common import as_bytes, map_rows
 
 #: White space of the pattern language of vocabulary files (Unicode White_Space): fixed values.
 SPACE = "\\x09-\\x0d\\x20\\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
-#: Words in a task's cache when it is emptied; rows of a batch taken at a time.
+#: Stretches, and words, in a task's cache when its older half is let go; rows of a batch taken at a time.
 CACHE, ROWS = 120_000, 1000
 NONE = 1 << 62
+#: Ids below this, those of single bytes in most vocabularies, have a table of their pairs.
+FEW = 512
 
 
 def merge_symbols(ids: list[int], merges: dict[tuple[int, int], tuple[int, int]]) -> list[int]:
@@ -81,6 +85,11 @@ class BatchMerger:
         self.rank = np.array([r for r, _ in merges.values()], np.int64)[order]
         self.made = np.array([i for _, i in merges.values()], np.int64)[order]
 
+        few = [(a, b, at) for at, (a, b) in enumerate(zip((self.keys >> 20).tolist(), (self.keys & (1 << 20) - 1).tolist(), strict=True)) if a < FEW and b < FEW]
+        self.first = np.full((FEW + 1, FEW + 1), -1, np.int32)  # the last row and column stand for no symbol
+        for a, b, at in few:
+            self.first[a, b] = at
+
     def look_up(self, a: np.ndarray, b: np.ndarray) -> np.ndarray:
         """Place of each pair among the merges, -1 for none."""
         key = a << 20 | b
@@ -95,7 +104,8 @@ class BatchMerger:
             ids[row, : len(w)] = w
         end = size + 1
         tree = np.full((len(words), 2 * size), NONE, np.int64)
-        at = self.look_up(ids[:, :size], ids[:, 1 : size + 1])
+        a, b = ids[:, :size], ids[:, 1 : size + 1]
+        at = self.first[a, b] if ids.max() < FEW else self.look_up(a, b)
         tree[:, size:] = np.where(at >= 0, self.rank[at] << 8 | np.arange(size), NONE)
         for k in range(size - 1, 0, -1):
             tree[:, k] = np.minimum(tree[:, 2 * k], tree[:, 2 * k + 1])
@@ -155,18 +165,25 @@ class WordBpe:
         self.cut = re.compile("(" + "|".join(map(re.escape, self.special)) + ")") if self.special else None
         self.gaps = re.compile(f"[{SPACE}]+")
         self.odd = re.compile("[\x1c-\x1f]")
-        self.letters = byte_letters()
+        letters = byte_letters()
+        self.inner = [self.vocab.get(x, -1) for x in letters]
+        self.last = [self.vocab.get(x + self.suffix, -1) for x in letters]
         self.batch = BatchMerger(self.merges)
+        self.digits = {i: str(i) for i in self.names}
         self.cache: dict[str | int, tuple[int, str, str]] = {}
-        self.parts: dict[str, list[int]] = {}
+        self.parts: dict[str, tuple[int, str, str]] = {}
+        self.old, self.old_parts = dict(self.cache), dict(self.parts)
 
     def symbols(self, word: str) -> list[int]:
-        out = [self.letters[b] for b in word.encode("utf-8")]
-        out[-1] += self.suffix
-        return [self.vocab[s] for s in out if s in self.vocab]
+        data = word.encode("utf-8")
+        ids = [self.inner[b] for b in data[:-1]]
+        ids.append(self.last[data[-1]])
+        return [i for i in ids if i >= 0] if -1 in ids else ids
 
     def split(self, chunk: str) -> list[str]:
         """Words of the pattern in a stretch without white space."""
+        if chunk.isascii():  # nothing to compose; ASCII letters alone are one word
+            return [chunk.lower()] if chunk.isalpha() else self.words.findall(chunk.lower())
         return self.words.findall(unicodedata.normalize("NFC", chunk).replace("Σ", "σ").lower())
 
     def chunks(self, text: str) -> list[str | int]:
@@ -181,29 +198,52 @@ class WordBpe:
         return out
 
     def learn(self, chunks: set[str | int]) -> None:
-        """Encode the stretches that the cache lacks: short words together, long ones each in its own tree."""
-        if len(self.cache) > CACHE:
-            self.cache.clear()
-            self.parts.clear()
-        split = {c: self.split(c) for c in chunks if c not in self.cache and not isinstance(c, int)}
+        """Encode the stretches that the cache lacks: short words together, long ones each in its own tree.
+
+        The cache has two halves: when one is full it becomes the older, and what is met again moves to the new one.
+        """
+        if len(self.cache) > CACHE // 2:
+            self.old, self.cache = self.cache, {}
+        if len(self.parts) > CACHE // 2:
+            self.old_parts, self.parts = self.parts, {}
+        cache, parts, text = self.cache, self.parts, self.text
+        split: dict[str, list[str]] = {}
+        for c in chunks:
+            if c not in cache:
+                if (known := self.old.get(c)) is not None:
+                    cache[c] = known
+                elif isinstance(c, int):
+                    cache[c] = (1, str(c), self.names[c])
+                else:
+                    split[c] = self.split(c)
         fresh: dict[int, list[tuple[str, list[int]]]] = {}
-        for w in {w for ws in split.values() for w in ws if w not in self.parts}:
+        words = {ws[0] for ws in split.values() if len(ws) == 1}.union(*[ws for ws in split.values() if len(ws) != 1])
+        for w in words.difference(parts):
+            if (known := self.old_parts.get(w)) is not None:
+                parts[w] = known
+                continue
             ids = self.symbols(w)
             if len(ids) > 33:
-                self.parts[w] = merge_symbols(ids, self.merges)
+                parts[w] = text(merge_symbols(ids, self.merges))
             elif len(ids) < 2:
-                self.parts[w] = ids
+                parts[w] = text(ids)
             else:
                 fresh.setdefault((len(ids) - 2).bit_length(), []).append((w, ids))
         for group in fresh.values():
             for at in range(0, len(group), 8192):
                 part = group[at : at + 8192]
-                self.parts.update(zip([w for w, _ in part], self.batch.run([i for _, i in part]), strict=True))
+                for (w, _), ids in zip(part, self.batch.run([i for _, i in part]), strict=True):
+                    parts[w] = text(ids)
         for c, ws in split.items():
-            ids = [i for w in ws for i in self.parts[w]]
-            self.cache[c] = (len(ids), " ".join(map(str, ids)), self.decode(ids))
-        for c in [c for c in chunks if c not in self.cache]:
-            self.cache[c] = (1, str(c), self.names[c])
+            if len(ws) == 1:
+                cache[c] = parts[ws[0]]
+            else:
+                got = [x for w in ws if (x := parts[w])[0]]
+                cache[c] = (sum([x[0] for x in got]), " ".join([x[1] for x in got]), " ".join([x[2] for x in got]))
+
+    def text(self, ids: list[int]) -> tuple[int, str, str]:
+        """Number of ids, the ids written out, and what they decode to."""
+        return len(ids), " ".join([self.digits[i] for i in ids]), " ".join([self.names[i] for i in ids])
 
     def encode(self, text: str) -> list[int]:
         chunks = self.chunks(text)
@@ -228,12 +268,25 @@ class WordBpe:
         yield texts[at:]
 
     def _digests(self, texts: list[bytes]) -> list[tuple[int, str, str]]:
-        split = [self.chunks(t.decode("utf-8", "replace")) for t in texts]
-        self.learn({c for s in split for c in s})
-        out = []
-        for chunks in split:
-            got = [x for c in chunks if (x := self.cache[c])[0]]
-            out.append((sum([x[0] for x in got]), *(hashlib.sha256(" ".join([x[k] for x in got]).encode()).hexdigest() for k in (1, 2))))
+        """Texts are cut, told apart and joined again as Arrow arrays; those that may hold special tokens or separators of their own, in Python."""
+        whole = [t.decode("utf-8", "replace") for t in texts]
+        marked = {k: self.chunks(t) for k, t in enumerate(whole) if self.cut and "<|" in t or self.odd.search(t)}
+        lists = pc.utf8_split_whitespace(pa.array(["" if k in marked else t for k, t in enumerate(whole)], pa.string()))
+        coded = lists.flatten().dictionary_encode()
+        stretches = coded.dictionary.to_pylist()
+        self.learn({*stretches, *(c for chunks in marked.values() for c in chunks)})
+        got = [self.cache[c] for c in stretches]
+        count, at = np.array([x[0] for x in got], np.int64), coded.indices.to_numpy()
+        size, ends = count[at], lists.offsets.to_numpy()
+        total = np.diff(np.append(0, np.cumsum(size))[ends])
+        offsets = pa.array(np.append(0, np.cumsum(size > 0))[ends], pa.int32())
+        used = pa.array(at[size > 0])
+        joined = [pc.binary_join(pa.ListArray.from_arrays(offsets, pa.array([x[k] for x in got], pa.string()).take(used)), " ") for k in (1, 2)]
+        sha = lambda data: hashlib.sha256(data).hexdigest()
+        out = [(n, sha(a.as_buffer()), sha(b.as_buffer())) for n, a, b in zip(total.tolist(), *joined, strict=True)]
+        for k, chunks in marked.items():
+            own = [x for c in chunks if (x := self.cache[c])[0]]
+            out[k] = (sum([x[0] for x in own]), *(sha(" ".join([x[i] for x in own]).encode()) for i in (1, 2)))
         return out
 
 
@@ -270,10 +323,14 @@ def with_counts(docs: DataFrame, path: str | None = None) -> DataFrame:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model = WordBpe(path or default_path())
-        for whole in batches:
-            for first in range(0, whole.num_rows, ROWS):
-                b = whole.slice(first, ROWS)
-                got = model.digests([x or b"" for x in b.column(at).cast(pa.binary()).to_pylist()])
-                yield pa.RecordBatch.from_arrays([*b.columns, pa.array([g[0] for g in got], pa.int64()), *(pa.array([g[k] for g in got], pa.string()) for k in (1, 2))], names=out)
+        gc.disable()  # the cache holds no cycles, and is walked at each full collection
+        try:
+            for whole in batches:
+                for first in range(0, whole.num_rows, ROWS):
+                    b = whole.slice(first, ROWS)
+                    got = model.digests([x or b"" for x in b.column(at).cast(pa.binary()).to_pylist()])
+                    yield pa.RecordBatch.from_arrays([*b.columns, pa.array([g[0] for g in got], pa.int64()), *(pa.array([g[k] for g in got], pa.string()) for k in (1, 2))], names=out)
+        finally:
+            gc.enable()
 
     return docs.mapInArrow(run, schema)

@@ -58,3 +58,17 @@ def test_merge_order_equals_naive():
             _, i = min(found)
             want[i : i + 2] = [merges[want[i], want[i + 1]][1]]
         assert bpe.merge_symbols(list(ids), merges) == want
+
+
+def test_a_full_cache_keeps_what_is_met_again(lib, monkeypatch):
+    monkeypatch.setattr(bpe, "CACHE", 20)
+    m, seen = bpe.WordBpe(bpe.default_path()), []
+    plain = m.symbols
+    monkeypatch.setattr(m, "symbols", lambda w: seen.append(w) or plain(w))
+    sha = lambda s: hashlib.sha256(s.encode()).hexdigest()
+    for k in range(9):
+        texts = [f"often{chr(97 + k)} again, often x{k}y{k} <|endoftext|>" + " ".join(f"{chr(97 + k)}{chr(97 + j)}q" for j in range(9)), f"a\x1cb{k}\x85c often"]
+        for t, got in zip(texts, m.digests([t.encode() for t in texts]), strict=True):
+            ids = lib.encode(t, add_special_tokens=False).ids
+            assert got == (len(ids), sha(" ".join(map(str, ids))), sha(lib.decode(ids, skip_special_tokens=False)))
+    assert seen.count("often") == seen.count("again") == 1
