@@ -7,6 +7,7 @@ O(n log n), however long it is.
 
 from __future__ import annotations
 
+import ctypes
 import gc
 import hashlib
 import json
@@ -26,7 +27,7 @@ from crowdgraph.llm.common import as_bytes, map_rows
 #: White space of the pattern language of vocabulary files (Unicode White_Space): fixed values.
 SPACE = "\\x09-\\x0d\\x20\\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
 #: Stretches, and words, in a task's cache when its older half is let go; rows of a batch taken at a time.
-CACHE, ROWS = 120_000, 1000
+CACHE, ROWS = 120_000, 400
 NONE = 1 << 62
 #: Ids below this, those of single bytes in most vocabularies, have a table of their pairs.
 FEW = 512
@@ -290,6 +291,14 @@ class WordBpe:
         return out
 
 
+def give_back() -> None:
+    """Return memory that earlier tasks of this worker have freed to the system."""
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    if (trim := getattr(ctypes.CDLL(None), "malloc_trim", None)) is not None:
+        trim(0)
+
+
 def default_path() -> str:
     from crowdgraph import _tokenizer_assets
 
@@ -322,6 +331,7 @@ def with_counts(docs: DataFrame, path: str | None = None) -> DataFrame:
     at, out = docs.columns.index("text"), [*docs.columns, *names]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        give_back()
         model = WordBpe(path or default_path())
         gc.disable()  # the cache holds no cycles, and is walked at each full collection
         try:

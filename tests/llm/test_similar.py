@@ -91,3 +91,36 @@ def test_a_large_group_is_one_component(spark):
         rows.append((i, " ".join(w)))
     got = simhash.keep_one_similar(spark.createDataFrame(rows, "doc_id bigint, text string")).count()
     assert got <= 6
+
+
+def chain(rng, n, length, step):
+    """Texts each ``step`` words away from the one before; only neighbours and near ones are alike."""
+    words = [f"w{i}" for i in range(length)]
+    out = []
+    for k in range(n):
+        out.append(" ".join(words))
+        for at in range(step):
+            words[(k * step + at) * 7 % length] = f"y{rng.integers(10**9)}"
+    return out
+
+
+def test_no_link_is_lost_in_large_groups(spark, monkeypatch):
+    monkeypatch.setattr(simhash, "MANY", 4, raising=False)
+    monkeypatch.setattr(simhash, "STARS", 1, raising=False)
+    monkeypatch.setattr(simhash, "GRID", 7, raising=False)
+    rng = np.random.default_rng(11)
+    texts = []
+    for n, length, step in ((40, 120, 2), (30, 60, 1), (25, 300, 6)):
+        texts += chain(rng, n, length, step)
+    line = " ".join(f"common{i}" for i in range(30))
+    texts += [line + f" {chr(97 + k % 26)}{k}" + " end" * (k % 3) for k in range(60)] + [f"a{k} b c d e f" for k in range(20)]
+    rows = [(int(i), t) for i, t in zip(rng.permutation(len(texts)), texts, strict=True)]
+    _, want = linked(rows)
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    assert {r.doc_id for r in simhash.keep_one_similar(df).collect()} == want
+
+
+def test_the_stage_equals_brute_force(spark):
+    rows = edited(np.random.default_rng(21))
+    _, want = linked(rows)
+    assert {r.doc_id for r in simhash.keep_one_similar(spark.createDataFrame(rows, "doc_id bigint, text string")).collect()} == want
