@@ -2,6 +2,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from crowdgraph import catalog
 from crowdgraph.functions import hashes, packed
 from crowdgraph.operators import cluster
 from crowdgraph.plans import workloads
@@ -76,3 +77,4 @@ def test_large_blocks_of_the_queries_list_no_pair(spark, people, monkeypatch):
     monkeypatch.setattr(workloads.records, "vendors", lambda *a: recs)
     monkeypatch.setattr(workloads, "WHOLE", 10)
     assert workloads.collusion(spark, "").count() == 3
+    assert catalog.QUERIES["baseline_exhaustive"](spark, "").count() == 60
