@@ -78,3 +78,12 @@ def test_large_blocks_of_the_queries_list_no_pair(spark, people, monkeypatch):
     monkeypatch.setattr(workloads, "WHOLE", 10)
     assert workloads.collusion(spark, "").count() == 3
     assert catalog.QUERIES["baseline_exhaustive"](spark, "").count() == 60
+
+
+def test_workers_are_compared_on_all_pairs(spark, monkeypatch):
+    sf = "/root/testdata/sf0.01"
+    recs = workloads.records.vendors(spark, sf)
+    want = [(w, *workloads.scored(cluster.cluster_scc(workloads.asked_edges(spark, sf, "vendors", None, 0.25, w)[2], recs), recs).first()) for w in (1, 3)]
+    monkeypatch.setattr(workloads, "asked_pairs", lambda *a: pytest.fail("some pairs only are asked"))
+    assert sorted(map(tuple, workloads.redundancy(spark, sf).collect()))[:2] == want
+    assert "LIMIT" not in catalog.ORACLES["w08_workers"]
