@@ -17,6 +17,8 @@ from crowdgraph.operators.selection import EXACT, SAMPLES, SEED
 
 #: Records up to which the hashes of all pairs are kept.
 MATRIX = 2000
+#: Pairs that are drawn in hash order at once where they are hashed for it.
+DRAWN = 1 << 16
 
 
 def clusters_of(n: int, a: np.ndarray, b: np.ndarray, p: np.ndarray) -> np.ndarray:
@@ -41,19 +43,39 @@ def f1_of(tp: float, pred: float, true: float) -> float:
     return 2 * tp / (pred + true) if pred + true else 1.0
 
 
+class Bits:
+    """A symmetric matrix of truth values, a bit each; the diagonal is set."""
+
+    def __init__(self, n: int) -> None:
+        self.n, self.held = n, np.zeros((n, (n + 7) // 8), np.uint8)
+        self.set(np.arange(n), np.arange(n))
+
+    def set(self, a: np.ndarray, b: np.ndarray) -> None:
+        for x, y in ((a, b), (b, a)):
+            np.bitwise_or.at(self.held, (x, y >> 3), np.left_shift(1, y & 7).astype(np.uint8))
+
+    def __getitem__(self, at: tuple) -> np.ndarray:
+        """By lists of rows and columns, which may be those of ``np.ix_``."""
+        a, b = (np.asarray(x) for x in at)
+        return (self.held[a, b >> 3] >> (b & 7).astype(np.uint8) & 1).astype(bool)
+
+    def whole(self) -> np.ndarray:
+        return np.unpackbits(self.held, axis=1, count=self.n, bitorder="little").astype(bool)
+
+
 class State:
     """Answers so far, as lists in the order of the pairs, and the partition. The hash order of pairs is a matrix for few records, else hashed where it is asked for."""
 
     def __init__(self, n: int, seed: str) -> None:
         self.n, self.tail = n, seed.encode()
-        self.asked = np.eye(n, dtype=bool)
+        self.asked = Bits(n)
         self.code, self.p = np.zeros(0, np.int64), np.zeros(0)
         self.drawn = np.zeros(0, np.int64)
         self.lab = np.arange(n)
         self.order: np.ndarray | None = None
 
     def add(self, a: np.ndarray, b: np.ndarray, p: np.ndarray) -> None:
-        self.asked[a, b] = self.asked[b, a] = True
+        self.asked.set(a, b)
         code = np.concatenate([self.code, np.minimum(a, b) * self.n + np.maximum(a, b)])
         k = np.argsort(code, kind="stable")
         self.code, self.p = code[k], np.concatenate([self.p, p])[k]
@@ -79,11 +101,11 @@ class State:
         """The first ``k`` free pairs in hash order: they are among the first k + answered of all."""
         need = min(len(self.code) + k, self.n * (self.n - 1) // 2)
         if len(self.drawn) < need:
-            least = hashes.Least(max(need, 2 * len(self.drawn)))
+            least = hashes.Least(max(need, 2 * len(self.drawn), DRAWN if self.n > MATRIX else 0))
             least.add(np.arange(self.n), np.arange(self.n), self.tail)
             u, v = least.cut()
             self.drawn = (u * self.n + v)[np.lexsort((v, u, least.found[0][0]))]
-        free = np.nonzero(~self.asked.ravel()[self.drawn])[0][:k]
+        free = np.nonzero(~self.asked[self.drawn // self.n, self.drawn % self.n])[0][:k]
         return self.drawn[free]
 
     def table(self) -> tuple[np.ndarray, list[np.ndarray], np.ndarray, Callable]:
@@ -108,6 +130,47 @@ class State:
         return int(code // self.n), int(code % self.n)
 
 
+def _unseen_by_size(s: State, tab: tuple, batch: int) -> list[tuple[int, int]]:
+    """The first pairs of clusters never compared, by places: the largest two together first, then in the order of places."""
+    ids, _, size, _ = tab
+    inv = np.searchsorted(ids, s.lab)
+    a, b = (inv[x] for x in s.pairs())
+    seen = set((np.minimum(a, b) * len(ids) + np.maximum(a, b)).tolist())
+    of = {int(x): np.nonzero(size == x)[0] for x in np.unique(size)}
+    out: list[tuple[int, int]] = []
+    for both in sorted({x + y for x in of for y in of}, reverse=True):
+        for i in np.sort(np.concatenate([of[x] for x in of if both - x in of])).tolist():
+            j = of[both - int(size[i])]
+            for c in j[np.searchsorted(j, i, "right") :].tolist():
+                if i * len(ids) + c not in seen:
+                    out.append((i, c))
+                    if len(out) == batch:
+                        return out
+    return out
+
+
+def _unseen_by_hash(s: State, tab: tuple, batch: int) -> list[tuple[int, int]]:
+    """The first pairs of clusters never compared in the hash order of their ids, by places, as far as they are among the pairs drawn."""
+    ids = tab[0]
+    s.random(batch)
+    u, v = s.drawn // s.n, s.drawn % s.n
+    own = np.nonzero((s.lab[u] == u) & (s.lab[v] == v))[0]
+    i, j = np.searchsorted(ids, u[own]), np.searchsorted(ids, v[own])
+    inv = np.searchsorted(ids, s.lab)
+    a, b = (inv[x] for x in s.pairs())
+    free = ~np.isin(i * len(ids) + j, np.minimum(a, b) * len(ids) + np.maximum(a, b))
+    return list(zip(i[free][:batch].tolist(), j[free][:batch].tolist(), strict=True))
+
+
+def _only_unseen(s: State, tab: tuple, batch: int, by: Callable, score: float) -> list[tuple[float, float, int, int, int, int]] | None:
+    """``_ranked_clusters`` where clusters are many and pairs never compared, which come before all others, fill the batch; else none."""
+    ids, members, size, _ = tab
+    if len(ids) <= MATRIX or len(got := by(s, tab, batch)) < batch:
+        return None
+    first = lambda i, j: sorted((int(members[i][0]), int(members[j][0])))
+    return [(score, -float(size[i] + size[j]) if by is _unseen_by_size else 0.0, int(ids[i]), int(ids[j]), *first(i, j)) for i, j in got]
+
+
 def _ranked_clusters(s: State, tab: tuple, e: np.ndarray, score: np.ndarray, batch: int, weight: np.ndarray | None = None, by_id: bool = False) -> list[tuple[float, float, int, int, int, int]]:
     """Best pairs of clusters with a free pair: (score, second key, cluster, cluster, left, right), lowest first; equal ones by id or by hash."""
     ids, members, size, _ = tab
@@ -129,6 +192,8 @@ def by_random(s: State, batch: int, **_: object) -> list[tuple[int, int]]:
 
 def by_reliability(s: State, batch: int, zero: str = "literal", tie: str = "size", spread: bool = True, samples: int = SAMPLES, exact: int = EXACT, **_: object) -> list[tuple[int, int]]:
     ids, members, size, between = tab = s.table()
+    if zero == "literal" and spread and (got := _only_unseen(s, tab, batch, _unseen_by_size if tie == "size" else _unseen_by_hash, -np.inf)):
+        return [x[4:] for x in sorted(got)]
     e = between()
     separation = -np.expm1(between(np.log(s.p)))
     with np.errstate(divide="ignore"):
@@ -163,6 +228,8 @@ def by_reliability(s: State, batch: int, zero: str = "literal", tie: str = "size
 
 def by_density(s: State, batch: int, **_: object) -> list[tuple[int, int]]:
     _, _, size, between = tab = s.table()
+    if got := _only_unseen(s, tab, batch, _unseen_by_hash, 0.0):
+        return [x[4:] for x in got]
     e, odds = between(), between(np.log(s.p / (1 - s.p)))
     return [x[4:] for x in _ranked_clusters(s, tab, e, np.round(np.abs(1 / (1 + np.exp(-odds)) - 0.5), 9), batch, e / np.outer(size, size))]
 
@@ -177,7 +244,7 @@ def by_path(s: State, batch: int, **_: object) -> list[tuple[int, int]]:
     p = np.full((s.n, s.n), np.nan)
     p[a, b] = p[b, a] = s.p
     support, against = paths.strengths(p)
-    a, b = np.nonzero(np.triu(~s.asked, 1))
+    a, b = np.nonzero(np.triu(~s.asked.whole(), 1))
     weak = np.round(np.abs(support - against)[a, b], 9)
     order = np.lexsort((s.rank(a, b), weak))
     first = np.sort(np.unique((s.lab[a] * s.n + s.lab[b])[order], return_index=True)[1])[:batch]  # one pair for two clusters
@@ -187,11 +254,11 @@ def by_path(s: State, batch: int, **_: object) -> list[tuple[int, int]]:
 SELECT: dict[str, Callable[..., list[tuple[int, int]]]] = {"reliability": by_reliability, "random": by_random, "density": by_density, "path": by_path, "edge_set": by_edge_set}
 
 
-def simulate(truth: np.ndarray, yes: np.ndarray | Callable, workers: int, select: str, batch: int, seed_pairs: int, budget: int, target: float | None = None, seed: str = "pick", policy: str = "rebuild", enough: int | None = None, **options: object) -> list[tuple]:
+def simulate(truth: np.ndarray, yes: np.ndarray | Callable, workers: int, select: str, batch: int, seed_pairs: int, budget: int, target: float | None = None, seed: str = "pick", policy: str = "rebuild", enough: int | None = None, rounds: int | None = None, **options: object) -> list[tuple]:
     """Rounds ``(round, questions, tp, n_pred, n_true, clusters, changed, rebuilt)``. yes: yes votes out of ``workers`` as a matrix of every pair, or what gives them for lists of left and right ends.
 
     policy "reuse": while the partition stands the queue of two batches is only advanced. ``enough``: rounds after the first with more
-    questions are not asked for by the caller, so they are not run.
+    questions are not asked for by the caller, so they are not run; nor are those after round ``rounds``.
     """
     s, log = State(len(truth), seed), []
     todo = by_random(s, seed_pairs)
@@ -204,7 +271,7 @@ def simulate(truth: np.ndarray, yes: np.ndarray | Callable, workers: int, select
         changed, s.lab = not np.array_equal(lab, s.lab), lab
         counts = pair_counts(lab, truth)
         log.append((k, asked, *counts, len(np.unique(lab)), changed, rebuilt))
-        if asked >= budget or (target is not None and f1_of(*counts) >= target) or (enough is not None and asked > enough):
+        if asked >= budget or (target is not None and f1_of(*counts) >= target) or (enough is not None and asked > enough) or k == rounds:
             break
         k += 1
         b = min(batch, budget - asked)

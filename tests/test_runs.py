@@ -64,3 +64,24 @@ def test_components_by_arrays_are_those_of_one_world():
     rng = np.random.default_rng(4)
     a, b = rng.integers(0, 60, (2, 40))
     assert (worlds.joined(60, a, b) == worlds.component_labels(60, a, b, np.ones((1, 40), bool))[0]).all()
+
+
+@pytest.mark.parametrize("select", ["reliability", "density"])
+def test_many_clusters_are_ranked_as_by_matrices(monkeypatch, select):
+    rng = np.random.default_rng(5)
+    truth = rng.integers(0, 9, 70)
+    yes = np.triu(rng.binomial(10, np.where(truth[:, None] == truth, 0.85, 0.15)), 1)
+    yes = yes + yes.T
+    rounds = lambda **how: runs.simulate(truth, lambda a, b: yes[a, b], 10, select, 12, 24, 900, **how)
+    want = rounds(), rounds(tie="hash"), rounds(policy="reuse")
+    monkeypatch.setattr(runs, "MATRIX", 5)
+    monkeypatch.setattr(runs.State, "table", lambda s, of=runs.State.table: (*(t := of(s))[:3], t[3] if len(t[0]) < 60 else lambda *a: pytest.fail("a matrix of many clusters")))
+    assert (rounds(), rounds(tie="hash"), rounds(policy="reuse")) == want
+
+
+def test_selected_progress_is_known_at_all_counts(spark, monkeypatch):
+    people = spark.range(1200).select(F.col("id").alias("record_id"), F.lit(None).cast("string").alias("payload"), (F.col("id") % 90).cast("string").alias("truth"))
+    monkeypatch.setitem(workloads.records.FIXTURES, "people", lambda *a: people)
+    monkeypatch.setattr(workloads.records, "blocks", lambda *a: people.select("record_id", (F.col("record_id") % 3).cast("string").alias("block")))
+    got = workloads.progress_selected(spark, "").collect()
+    assert len(got) == 9 and all(r.f1 is not None for r in got)
